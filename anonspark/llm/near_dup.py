@@ -22,6 +22,8 @@ from anonspark.llm.common import _MULT, constants, mix, slices, text_bytes, word
 WORDS = 5
 BANDS, ROWS = 44, 5
 PERMUTATIONS = BANDS * ROWS // 2
+#: 64-bit words of a set's parity sketch.
+PARITY = 16
 #: Links have 100 * intersection >= SHARE * union.
 SHARE = 75
 #: Ids that may be broadcast to pick candidate texts (8 bytes each); more are joined by a shuffle.
@@ -75,6 +77,13 @@ def band_keys(signature: np.ndarray, bands: int = BANDS, rows: int = ROWS) -> np
         return key
 
 
+def parity(shingles: np.ndarray) -> np.ndarray:
+    """Odd sketch: each of 64 * PARITY bits is the parity of how many shingles fall on it. Two sketches differ in at most as many
+    bits as the sets differ in shingles, which refutes most pairs that are not similar enough without reading the sets."""
+    bits = np.bincount((mix(shingles + np.uint64(77)) >> np.uint64(64 - (64 * PARITY - 1).bit_length())).astype(np.int64), minlength=64 * PARITY) & 1
+    return np.packbits(bits.astype(np.uint8), bitorder="little").view(np.int64)
+
+
 def _sketch_batches(bands: int, rows: int):
     def run(batches):
         with np.errstate(over="ignore"):
@@ -91,18 +100,19 @@ def _sketch_batches(bands: int, rows: int):
                             pa.array(n, pa.int64()),
                             pa.array(np.array([mix(s ^ _MULT).sum(dtype=np.uint64) for s in sets], dtype=np.uint64).view(np.int64)),
                             pa.array(np.array([mix(s + _MULT).sum(dtype=np.uint64) for s in sets], dtype=np.uint64).view(np.int64)),
+                            pa.array([parity(s) for s in sets], pa.list_(pa.int64())),
                             pa.array([next(keys) if k else None for k in n], pa.list_(pa.int64())),
                         ],
-                        names=["doc_id", "n_shingles", "digest_a", "digest_b", "bands"],
+                        names=["doc_id", "n_shingles", "digest_a", "digest_b", "parity", "bands"],
                     )
 
     return run
 
 
 def sketches(docs: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """doc_id, size of the shingle set, its 128-bit digest, and its band keys: nothing of the text."""
+    """doc_id, size of the shingle set, its 128-bit digest, its parity sketch and band keys: nothing of the text."""
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(
-        _sketch_batches(bands, rows), "doc_id long, n_shingles long, digest_a long, digest_b long, bands array<long>"
+        _sketch_batches(bands, rows), "doc_id long, n_shingles long, digest_a long, digest_b long, parity array<long>, bands array<long>"
     )
 
 
@@ -168,16 +178,23 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, bands: int = BANDS, ro
     # Members of a bucket that still are in different components: each such pair is compared, once.
     labelled = banded.join(first.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("key", "doc_id", "n", F.coalesce("component", "doc_id").alias("component"))
     labelled = written(labelled.join(shared.select("key"), "key", "left_semi"), "labelled")
-    split = written(labelled.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("key"), "split")
-    open_ = written(labelled.join(split, "key"), "open")
-    groups = open_.select("key", "component").distinct()
-    across = groups.select("key", F.col("component").alias("ca")).join(groups.select("key", F.col("component").alias("cb")), "key").filter("ca < cb")
-    side = lambda c, x, n: open_.select("key", F.col("component").alias(c), F.col("doc_id").alias(x), F.col("n").alias(n))
+    sizes = written(labelled.groupBy("key", "component").agg(F.count("*").alias("m")), "sizes")
+    # The bucket's largest component is met by the others; its own members are not compared with each other.
+    split = sizes.groupBy("key").agg(F.max_by("component", F.struct("m", "component")).alias("main"), F.count("*").alias("c")).filter("c > 1").select("key", "main")
+    bits = sketch.select("doc_id", "parity").dropDuplicates(["doc_id"])
+    open_ = labelled.join(written(split, "split"), "key").join(bits, "doc_id")
+    open_ = written(open_.select("key", "doc_id", "n", "component", "main", *[F.get("parity", i).alias(f"p{i}") for i in range(PARITY)]), "open")
+    rename = lambda df, side: df.select("key", *[F.col(c).alias(f"{c}_{side}") for c in df.columns if c != "key"])
+    x, y = rename(open_.filter("component <> main"), "x"), rename(open_, "y")
+    differ = sum((F.bit_count(F.col(f"p{i}_x").bitwiseXOR(F.col(f"p{i}_y"))) for i in range(PARITY)), F.lit(0))
+    both = F.col("n_x") + F.col("n_y")
     rest = (
-        across.join(side("ca", "x", "nx"), ["key", "ca"])
-        .join(side("cb", "y", "ny"), ["key", "cb"])
-        .filter(f"100 * least(nx, ny) >= {SHARE} * greatest(nx, ny)")
-        .select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+        x.join(y, "key")
+        .filter((F.col("component_x") != F.col("component_y")) & ((F.col("component_y") == F.col("main_y")) | (F.col("doc_id_x") < F.col("doc_id_y"))))
+        .filter(100 * F.least("n_x", "n_y") >= SHARE * F.greatest("n_x", "n_y"))
+        # Similar enough sets have at least SHARE / (100 + SHARE) of both sizes in common, so differ in no more than the remainder.
+        .filter(differ <= both - 2 * F.ceil(SHARE * both / (100 + SHARE)))
+        .select(F.least("doc_id_x", "doc_id_y").alias("a"), F.greatest("doc_id_x", "doc_id_y").alias("b"))
         .distinct()
     )
     rest = written(rest.join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "rest")

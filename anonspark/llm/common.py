@@ -18,7 +18,7 @@ _MIX_2 = np.uint64(0x94D049BB133111EB)
 _BASE = 0x5851F42D4C957F2D
 
 #: Bytes of text that one numpy pass takes at a time.
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 17
 
 
 def shared_dir(spark: SparkSession) -> str:

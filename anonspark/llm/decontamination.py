@@ -22,7 +22,9 @@ from anonspark.llm.common import slices, text_bytes, words_of
 
 PASSAGE, STRIDE = 64, 32
 #: Terms in more than this share of passages are left out, but for each item's OWN_TERMS rarest.
-MAX_DF, OWN_TERMS = 0.02, 8
+MAX_DF, OWN_TERMS = 0.002, 8
+#: A passage with fewer kept terms than this cannot carry IDF_SHARE of an item; items of fewer than SHORT words may.
+LEAST_TERMS = 2
 RANK = 256
 COSINE, IDF_SHARE, LCS_SHARE, ANSWER_SHARE, SHORT = 0.45, 0.6, 0.5, 0.5, 8
 #: Items handled at a time; more go in further rounds.
@@ -115,14 +117,18 @@ class Passages:
         keep = weight[self.term] > 0
         self.at, self.term, self.first, self.second = self.at[keep], self.term[keep], self.first[keep], self.second[keep]
 
-    def sums(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(passages with any term, their sums of rows[term])."""
+    def sums(self, rows: np.ndarray, least: int = 1) -> tuple[np.ndarray, np.ndarray]:
+        """(passages with at least ``least`` terms, their sums of rows[term])."""
         two = self.first != self.second
         passage = np.concatenate((self.first, self.second[two]))
         term = np.concatenate((self.term, self.term[two]))
         if not len(passage):
             return passage, np.empty((0, rows.shape[1]), rows.dtype)
         order = np.argsort(passage, kind="stable")
+        if least > 1:
+            order = order[np.bincount(passage)[passage[order]] >= least]
+            if not len(order):
+                return passage[:0], np.empty((0, rows.shape[1]), rows.dtype)
         passage = passage[order]
         begin = np.flatnonzero(np.diff(passage, prepend=-1))
         return passage[begin], np.add.reduceat(rows[term[order]], begin, axis=0)
@@ -246,6 +252,7 @@ def verify(item: np.ndarray, answer: np.ndarray, words: np.ndarray, idf: np.ndar
 def _judged(shared, rest: list[str]):
     def run(batches):
         items = shared.value
+        least = 1 if any(len(w) < SHORT for w in items.words) else LEAST_TERMS
         for batch in batches:
             texts = text_bytes(batch.column("text"))
             best: list[tuple[float, int | None]] = [(0.0, None)] * len(texts)
@@ -253,7 +260,7 @@ def _judged(shared, rest: list[str]):
                 for lo, hi in slices(texts):
                     p = Passages(texts[lo:hi], items)
                     p.only(items.weight)
-                    passage, z = p.sums(items.basis)
+                    passage, z = p.sums(items.basis, least)
                     z /= np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-12)
                     for s in range(0, len(z), 8192):
                         row, item = np.nonzero(z[s : s + 8192] @ items.latent.T >= COSINE)

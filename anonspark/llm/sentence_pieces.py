@@ -75,16 +75,20 @@ def units(text: str) -> list[str]:
 
 
 def best_paths(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """word, path (array of edge ids) of each distinct word."""
+    """word, path (array of edge ids), and the other columns of ``words``, one row a distinct word. Other columns travel on one
+    edge of each word only."""
     spark = words.sparkSession
-    spans = words.select("word", F.explode(F.sequence(F.lit(0), F.length("word") - 1)).alias("start"))
+    rest = [c for c in words.columns if c != "word"]
+    spans = words.select("word", *rest, F.explode(F.sequence(F.lit(0), F.length("word") - 1)).alias("start"))
     one = lambda n: F.substring(F.col("word"), F.col("start") + 1, n)
     sizes = F.sequence(F.lit(1), F.least(F.lit(pieces.longest), F.length("word") - F.col("start")))
-    edges = spans.select("word", "start", F.explode(F.transform(sizes, lambda n: F.struct(n.alias("n"), one(n).alias("s")))).alias("e"))
-    edges = edges.select("word", "start", (F.col("start") + F.col("e.n")).alias("end"), F.col("e.s").alias("s"), F.translate("e.s", " ▁", "▁").alias("piece"))
+    once = [F.when(F.col("start") == 0, F.col(c)).alias(c) for c in rest]
+    edges = spans.select("word", "start", *once, F.explode(F.transform(sizes, lambda n: F.struct(n.alias("n"), one(n).alias("s")))).alias("e"))
+    once = [F.when(F.col("e.n") == 1, F.col(c)).alias(c) for c in rest]
+    edges = edges.select("word", "start", *once, (F.col("start") + F.col("e.n")).alias("end"), F.col("e.s").alias("s"), F.translate("e.s", " ▁", "▁").alias("piece"))
     edges = edges.join(F.broadcast(pieces.table(spark)), "piece", "left").filter((F.col("end") - F.col("start") == 1) | F.col("id").isNotNull())
     edge = F.struct("end", "start", F.coalesce("score", F.lit(pieces.fallback)).alias("score"), F.coalesce("id", -1 - F.ascii("s")).alias("id"))
-    lattice = edges.groupBy("word").agg(F.array_sort(F.collect_list(edge)).alias("edges"))
+    lattice = edges.groupBy("word").agg(F.array_sort(F.collect_list(edge)).alias("edges"), *[F.first(c, ignorenulls=True).alias(c) for c in rest])
     none = F.array(F.struct(F.lit(0.0).alias("score"), F.array().cast("array<int>").alias("path")))
 
     def take(best, e):
@@ -96,20 +100,81 @@ def best_paths(words: DataFrame, pieces: Pieces) -> DataFrame:
             .otherwise(best)
         )
 
-    return lattice.select("word", F.aggregate("edges", none, take, lambda best: F.element_at(best, -1)["path"]).alias("path"))
+    return lattice.select("word", F.aggregate("edges", none, take, lambda best: F.element_at(best, -1)["path"]).alias("path"), *rest)
 
 
-def _chunk_words(batches):
-    seen: dict[int, set] = {}
+def _pack(batches):
+    """(chunk, blob) of some documents of a chunk: their columns as compressed Arrow, so that the shuffle moves few bytes."""
     for batch in batches:
-        for chunk, text in zip(batch.column("chunk").to_pylist(), batch.column("text").to_pylist(), strict=True):
+        chunk = batch.column("chunk").to_numpy()
+        rows = batch.drop_columns(["chunk"])
+        for c in np.unique(chunk):
+            part = rows.take(pa.array(np.flatnonzero(chunk == c)))
+            sink = pa.BufferOutputStream()
+            with pa.ipc.new_stream(sink, part.schema) as writer:
+                writer.write_batch(part)
+            yield pa.RecordBatch.from_arrays([pa.array([int(c)], pa.int32()), pa.array([pa.Codec("zstd", 6).compress(sink.getvalue(), asbytes=True)], pa.binary()), pa.array([sink.getvalue().size], pa.int64())], names=["chunk", "blob", "size"])
+
+
+def _unpacked(table) -> list[pa.RecordBatch]:
+    out = []
+    for blob, size in zip(table.column("blob"), table.column("size").to_pylist(), strict=True):
+        raw = pa.decompress(blob.as_buffer(), decompressed_size=size, codec="zstd")
+        out += list(pa.ipc.open_stream(raw))
+    return out
+
+
+def _words_of_chunk(batches) -> list[str]:
+    """Distinct units in a fixed order, which numbers them."""
+    words: set[str] = set()
+    for b in batches:
+        for text in b.column("text").to_pylist():
             if text:
-                seen.setdefault(chunk, set()).update(units(text))
-    for chunk, words in seen.items():
-        words = list(words)
+                words.update(units(text))
+    return sorted(words)
+
+
+def _ask(batches):
+    """(chunk, number, word) of each distinct word of a chunk; a partition holds all of its chunks."""
+    held: dict[int, list] = {}
+    for batch in batches:
+        for chunk in np.unique(batch.column("chunk").to_numpy()):
+            held.setdefault(int(chunk), []).append(batch.filter(pa.array(batch.column("chunk").to_numpy() == chunk)))
+    for chunk, parts in held.items():
+        words = _words_of_chunk(b for p in parts for b in _unpacked(p))
         for k in range(0, len(words), 50_000):
             part = words[k : k + 50_000]
-            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(part), pa.int32()), pa.array(part, pa.string())], names=["chunk", "word"])
+            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(part), pa.int32()), pa.array(range(k, k + len(part)), pa.int32()), pa.array(part, pa.string())], names=["chunk", "number", "word"])
+
+
+def _answer(batches):
+    """Paths of one task's words, gathered for each chunk that asked: numbers, path lengths and edge ids, compressed."""
+    held: dict[int, list] = {}
+    for batch in batches:
+        paths = batch.column("path").to_pylist()
+        for path, asked in zip(paths, batch.column("asked").to_pylist(), strict=True):
+            for a in asked:
+                held.setdefault(a["chunk"], []).append((a["number"], path))
+    for chunk, rows in held.items():
+        rows.sort(key=lambda r: r[0])
+        number = np.diff(np.array([n for n, _ in rows], dtype=np.int32), prepend=np.int32(0)).astype(np.int32)
+        size = np.array([len(p) for _, p in rows], dtype=np.int32)
+        flat = np.array([i for _, p in rows for i in p], dtype=np.int32)
+        raw = np.concatenate(([np.int32(len(rows))], number, size, flat)).astype(np.int32)
+        shuffled = raw.view(np.uint8).reshape(-1, 4).T.tobytes()  # bytes of the same weight together
+        yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int32()), pa.array([pa.compress(shuffled, codec="zstd", asbytes=True)], pa.binary()), pa.array([len(shuffled)], pa.int64())], names=["chunk", "blob", "size"])
+
+
+def _answers(table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(numbers, path lengths, edge ids) of all blobs of a chunk."""
+    numbers, sizes, flats = [np.empty(0, np.int32)], [np.empty(0, np.int32)], [np.empty(0, np.int32)]
+    for blob, size in zip(table.column("blob"), table.column("size").to_pylist(), strict=True):
+        raw = np.frombuffer(pa.decompress(blob.as_buffer(), decompressed_size=size, codec="zstd"), dtype=np.uint8).reshape(4, -1).T.copy().view(np.int32).ravel()
+        n = int(raw[0])
+        numbers.append(np.cumsum(raw[1 : n + 1]))
+        sizes.append(raw[n + 1 : 2 * n + 1])
+        flats.append(raw[2 * n + 1 :])
+    return np.concatenate(numbers), np.concatenate(sizes), np.concatenate(flats)
 
 
 def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
@@ -118,24 +183,45 @@ def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: i
     rest = [c for c in docs.columns if c not in ("ids", "chunk")]
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     chunks = max(spark.sparkContext.defaultParallelism, -(-size // chunk_bytes))
-    dealt = docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int").alias("chunk"), *rest).repartition(chunks, "chunk")
-    wanted = dealt.select("chunk", "text").mapInArrow(_chunk_words, "chunk int, word string")
-    by_word = wanted.groupBy("word").agg(F.collect_list("chunk").alias("chunks"))
-    paths = best_paths(by_word.select("word"), pieces)
-    answers = by_word.join(paths, "word").select(F.explode("chunks").alias("chunk"), "word", "path")
+    keyed = docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int").alias("chunk"), *rest)
+    # Both sides of the meeting read the same shuffle of compressed documents.
+    dealt = keyed.mapInArrow(_pack, "chunk int, blob binary, size long").repartition(chunks, "chunk")
+    wanted = dealt.mapInArrow(_ask, "chunk int, number int, word string")
+    by_word = wanted.groupBy("word").agg(F.collect_list(F.struct("chunk", "number")).alias("asked"))
+    answers = best_paths(by_word, pieces).mapInArrow(_answer, "chunk int, blob binary, size long")
     shared = spark.sparkContext.broadcast(pieces)
-    fields = [f for f in dealt.schema.fields if f.name != "chunk"]
+    fields = [f for f in keyed.schema.fields if f.name != "chunk"]
 
     def meet(left: pa.Table, right: pa.Table) -> pa.Table:
-        pieces = shared.value
-        ids = {w: np.array(pieces.ids(p), dtype=np.int32) for w, p in zip(right.column("word").to_pylist(), right.column("path").to_pylist(), strict=True)}
-        columns = []
-        for text in left.column("text").to_pylist():
-            columns.append(None if text is None else np.concatenate([ids[u] for u in units(text)]) if text else np.empty(0, np.int32))
-        offsets = np.concatenate(([0], np.cumsum([0 if x is None else len(x) for x in columns]))).astype(np.int32)
-        flat = np.concatenate([x for x in columns if x is not None] or [np.empty(0, np.int32)])
-        mask = pa.array([x is None for x in columns], pa.bool_())
-        return left.select(rest).append_column("ids", pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat, pa.int32()), mask=mask))
+        pieces, parts = shared.value, _unpacked(left)
+        if not parts:
+            return pa.table({f: [] for f in [*rest, "ids"]})
+        words = {w: i for i, w in enumerate(_words_of_chunk(parts))}
+        number, size, flat = _answers(right)
+        begin = np.cumsum(size) - size
+        if (flat < 0).any():
+            # Edges that are spelled in bytes take several ids.
+            spelled = [pieces.ids([int(e)]) for e in flat]
+            long = np.array([len(x) for x in spelled], dtype=np.int64)
+            size = np.add.reduceat(long, begin) if len(begin) else size
+            flat = np.array([i for x in spelled for i in x], dtype=np.int32)
+            begin = np.cumsum(size) - size
+        first, count = np.zeros(len(words), dtype=np.int64), np.zeros(len(words), dtype=np.int64)
+        first[number], count[number] = begin, size
+        tables = []
+        for part in parts:
+            which, ends, none = [], [0], []
+            for text in part.column("text").to_pylist():
+                none.append(text is None)
+                which += [words[u] for u in units(text)] if text else []
+                ends.append(len(which))
+            which = np.array(which, dtype=np.int64)
+            c = count[which]
+            upto = np.concatenate(([0], np.cumsum(c)))
+            at = np.repeat(first[which] - upto[:-1], c) + np.arange(upto[-1])
+            ids = pa.ListArray.from_arrays(pa.array(upto[ends], pa.int32()), pa.array(flat[at], pa.int32()), mask=pa.array(none, pa.bool_()))
+            tables.append(pa.Table.from_batches([part]).select(rest).append_column("ids", ids))
+        return pa.concat_tables(tables)
 
     return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(meet, StructType([*fields, StructField("ids", ArrayType(IntegerType()))]))
 

@@ -6,7 +6,8 @@ A lookup asks the filter, finds one block by binary search in the index, and rea
 
 File layout (integers little-endian; varint: 7 bits a byte, low first):
   block   entries of: varint shared bytes with the key before, varint other bytes of the key, varint bytes of the value,
-          the key's other bytes, the value (unsigned 32-bit ids). The first entry of a block shares nothing.
+          the key's other bytes, the value: one byte for the width, 2 or 4, then the ids in that width, the smaller where all
+          fit. The first entry of a block shares nothing.
   index   for each block: u32 length of its first key, the key, u64 offset, u32 length
   filter  u32 number of hashes, then the bits
   footer  u64 offset of the index, u64 of the filter, u64 number of documents, u64 number of ids, 8 bytes of signature
@@ -90,10 +91,12 @@ class Writer:
                 shared += 1
         else:
             self._first = key
+        self.ids += len(ids) // 4
+        wide = np.frombuffer(ids, dtype="<u4")
+        ids = b"\2" + wide.astype("<u2").tobytes() if not len(wide) or wide.max() < 1 << 16 else b"\4" + ids
         self._block += _varint(shared) + _varint(len(key) - shared) + _varint(len(ids)) + key[shared:] + ids
         self._last = key
         self.keys.append(key)
-        self.ids += len(ids) // 4
 
     def _flush(self) -> None:
         if self._block:
@@ -139,7 +142,7 @@ class Reader:
             n, at = _read_varint(self.data, at)
             key = key[:shared] + bytes(self.data[at : at + own])
             at += own
-            yield key, self.data[at : at + n]
+            yield key, np.frombuffer(self.data[at + 1 : at + n], dtype=f"<u{self.data[at]}").astype("<u4")
             at += n
 
     def __iter__(self):
@@ -161,7 +164,7 @@ class Reader:
         for first, at, size in self.index[i:]:
             if first > key:
                 break
-            out += [np.frombuffer(v, dtype="<u4") for k, v in self._block(at, size) if k == key]
+            out += [v for k, v in self._block(at, size) if k == key]
         return out
 
 
@@ -175,16 +178,26 @@ class Encoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.known: dict[str, bytes] = {}
+        self.spaced = np.zeros(self.tokenizer.get_vocab_size(with_added_tokens=True), dtype=bool)
+        for piece, i in self.tokenizer.get_vocab().items():
+            self.spaced[i] = piece.startswith("\u0120")  # byte-level form of a space
 
     def encode(self, texts: list[str]) -> list[bytes]:
         known, split = self.known, [self._words(t) for t in texts]
         if len(known) > CACHE_WORDS:
             known.clear()
-        new = list({w for words in split for w in words if w not in known})
-        for k in range(0, len(new), 8192):
-            part = new[k : k + 8192]
-            for w, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                known[w] = np.array(e.ids, dtype="<u4").tobytes()
+        new = {w for words in split for w in words if w not in known}
+        led = [w for w in new if len(w) > 1 and w[0] == " " and not w[1].isspace()]
+        for k in range(0, len(led), 2000):
+            # Many words as one text: each begins where an id's piece begins with a space, which no word has elsewhere.
+            part = led[k : k + 2000]
+            ids = np.array(self.tokenizer.encode_batch_fast(["".join(part)], add_special_tokens=False)[0].ids, dtype="<u4")
+            begin = np.flatnonzero(self.spaced[ids])
+            for w, i, j in zip(part, begin.tolist(), [*begin[1:].tolist(), len(ids)], strict=True):
+                known[w] = ids[i:j].tobytes()
+        rest = [w for w in new if w not in known]
+        for w, e in zip(rest, self.tokenizer.encode_batch_fast(rest, add_special_tokens=False), strict=True):
+            known[w] = np.array(e.ids, dtype="<u4").tobytes()
         return [b"".join([known[w] for w in words]) for words in split]
 
     @staticmethod
@@ -256,18 +269,18 @@ def write_tables(docs: DataFrame, vocabulary_path: str, folder: str) -> DataFram
 
 
 def read_tables(spark: SparkSession, folder: str) -> DataFrame:
-    """name, doc_id, place (in the file), before (ids before it in the file), n_tokens, ids (little-endian unsigned 32-bit) of every document."""
+    """name, doc_id, place (in the file), before (ids before it in the file), n_tokens, ids (as little-endian unsigned 32-bit) of every document."""
 
     def run(batches):
         for batch in batches:
             for path, data in zip(batch.column("path").to_pylist(), batch.column("content"), strict=True):
                 reader, before, rows, size = Reader(data.as_buffer()), 0, [], 0
                 for place, (key, value) in enumerate(reader):
-                    rows.append((path.rsplit("/", 1)[1], id_of(key), place, before, len(value) // 4, value.tobytes()))
-                    before += len(value) // 4
-                    size += len(value)
+                    rows.append((path.rsplit("/", 1)[1], id_of(key), place, before, len(value), value.tobytes()))
+                    before += len(value)
+                    size += value.nbytes
                     if size > 1 << 23:
-                        yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*rows, strict=True)], schema=schema)
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
                         rows, size = [], 0
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)

@@ -20,13 +20,16 @@ LINES = 3
 
 
 def _windows(lines: Column, size: int = LINES) -> Column:
-    """An array of (position, two 64-bit hashes) for every window of ``size`` lines."""
+    """An array of (position, two 64-bit hashes) for every window of ``size`` lines. Shifted copies of the lines are zipped, so
+    that the text is split a fixed number of times and not once for each window."""
+    count = F.size(lines) - (size - 1)
+    zipped = F.arrays_zip(*[F.slice(lines, j + 1, count).alias(f"l{j}") for j in range(size)])
 
-    def one(i: Column) -> Column:
-        part = F.array_join(F.slice(lines, i + 1, size), "\n")
-        return F.struct(i.alias("at"), F.xxhash64(part).alias("h1"), F.xxhash64(F.lit(LINES), part, F.length(part)).alias("h2"))
+    def one(z: Column, i: Column) -> Column:
+        parts = [z[f"l{j}"] for j in range(size)]
+        return F.struct(i.alias("at"), F.xxhash64(*parts).alias("h1"), F.xxhash64(F.lit(size), *reversed(parts)).alias("h2"))
 
-    return F.when(F.size(lines) >= size, F.transform(F.sequence(F.lit(0), F.size(lines) - size), one))
+    return F.when(count > 0, F.transform(zipped, one))
 
 
 def removed_lines(docs: DataFrame, size: int = LINES) -> DataFrame:

@@ -13,6 +13,7 @@ from __future__ import annotations
 import math
 from collections import Counter, defaultdict
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -27,6 +28,9 @@ UNKNOWN, SMOOTH = 1e-9, 1e-8
 #: Words that one worker remembers at most; then it starts afresh, which changes no result.
 CACHE_WORDS = 400_000
 MARK = "▁"
+#: Texts scored together; longer words than MAX_CHARS are scored one by one.
+SLICE_TEXTS, MAX_CHARS = 1_000, 64
+_STEP, BITS = np.uint64(0x9E3779B97F4A7C15), 20
 
 
 def vocabulary(path: str) -> frozenset[str]:
@@ -82,6 +86,14 @@ def fit(words: dict[str, Counter], pieces: frozenset[str], rounds: int = EM_ROUN
     return out
 
 
+def _hash(piece: str) -> np.uint64:
+    """Of a piece's code points, as it rolls over a word."""
+    h = 0
+    for ch in piece:
+        h = (h + ord(ch) + 1) * int(_STEP) % (1 << 64)
+    return np.uint64(h ^ (h >> 29))
+
+
 class Model:
     """Scores words under every language at once."""
 
@@ -117,23 +129,81 @@ class Model:
                 window = [[v * scale for v in x] for x in window]
         return tuple(math.log(v) + shift if v > 0 else -1e4 * n for v in window[-1])
 
-    def text(self, text: str | None, cache: dict) -> tuple[str, float]:
-        """(language, its posterior probability under equal priors)."""
-        if not self.langs or text is None or not any(c.isalpha() for c in text):
-            return "und", 0.0
-        total = [0.0] * len(self.langs)
-        for w, n in Counter(text.split()).items():
-            x = cache.get(w)
-            if x is None:
-                if len(cache) >= CACHE_WORDS:
-                    cache.clear()
-                x = self.word(MARK + w)
-                if len(w) <= 64:
-                    cache[w] = x
-            for i, v in enumerate(x):
-                total[i] += n * v
-        best = max(range(len(total)), key=lambda i: (total[i], -i))
-        return self.langs[best], 1.0 / sum(math.exp(max(-700.0, v - total[best])) for v in total)
+    def _tables(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Sorted hashes of the pieces, their probabilities by language, and which top hash bits any piece has."""
+        names = list(self.table)
+        hashes = np.array([_hash(p) for p in names], dtype=np.uint64)
+        order = np.argsort(hashes)
+        seen = np.zeros(1 << BITS, dtype=bool)
+        seen[(hashes >> np.uint64(64 - BITS)).astype(np.int64)] = True
+        return hashes[order], np.array([self.table[p] for p in names], dtype=float).reshape(len(names), -1)[order], seen
+
+    def words(self, texts: list[str]) -> np.ndarray:
+        """:meth:`word` of many words at once: words of the same length share each step of the forward algorithm."""
+        out = np.zeros((len(texts), len(self.langs)))
+        if not hasattr(self, "_lookup"):
+            self._lookup = self._tables()
+        hashes, prob, seen = self._lookup
+        by_length: dict[int, list[int]] = defaultdict(list)
+        for i, t in enumerate(texts):
+            by_length[len(t)].append(i)
+        for size, rows in by_length.items():
+            if size > MAX_CHARS:
+                for i in rows:
+                    out[i] = self.word(texts[i])
+                continue
+            c = np.frombuffer("".join(texts[i] for i in rows).encode("utf-32-le"), dtype=np.uint32).reshape(len(rows), size).astype(np.uint64)
+            fore = [np.ones((len(rows), len(self.langs)))]
+            rolled: list[np.ndarray] = []
+            shift = np.zeros(len(rows))
+            for end in range(1, size + 1):
+                now = np.zeros((len(rows), len(self.langs)))
+                rolled.append(np.zeros(len(rows), dtype=np.uint64))
+                for start in range(max(0, end - self.longest), end):
+                    rolled[start] = (rolled[start] + c[:, end - 1] + np.uint64(1)) * _STEP
+                    h = rolled[start] ^ (rolled[start] >> np.uint64(29))
+                    at = np.flatnonzero(seen[(h >> np.uint64(64 - BITS)).astype(np.int64)])
+                    k = np.searchsorted(hashes, h[at])
+                    k[k == len(hashes)] = 0
+                    same = hashes[k] == h[at] if len(hashes) else np.zeros(0, dtype=bool)
+                    hit = at[same]
+                    now[hit] += fore[start][hit] * prob[k[same]]
+                    if end - start == 1:
+                        none = np.ones(len(rows), dtype=bool)
+                        none[hit] = False
+                        now[none] += fore[start][none] * UNKNOWN
+                fore.append(now)
+                low = np.flatnonzero(now.max(1) < 1e-100)
+                if len(low):
+                    for j in range(max(0, end + 1 - self.longest), end + 1):
+                        fore[j][low] *= 1e100
+                    shift[low] -= 100 * math.log(10)
+            with np.errstate(divide="ignore"):
+                out[rows] = np.log(fore[-1]) + shift[:, None]
+        return np.maximum(out, -1e300)
+
+    def texts(self, texts: list[str | None], cache: dict) -> list[tuple[str, float]]:
+        """(language, its posterior probability under equal priors) of each text."""
+        fine = [bool(self.langs) and t is not None and any(c.isalpha() for c in t) for t in texts]
+        split = [t.split() if f else () for t, f in zip(texts, fine, strict=True)]
+        known = cache.setdefault("known", {})
+        if len(known) > CACHE_WORDS:
+            known.clear()
+            cache.pop("rows")
+        new = list({w for ws in split for w in ws if w not in known})
+        rows = self.words([MARK + w for w in new])
+        cache["rows"] = np.concatenate((cache["rows"], rows)) if "rows" in cache else rows
+        base = len(known)
+        known.update(zip(new, range(base, base + len(new)), strict=True))
+        out = []
+        for ws, f in zip(split, fine, strict=True):
+            if not f:
+                out.append(("und", 0.0))
+                continue
+            total = cache["rows"][np.fromiter(map(known.__getitem__, ws), dtype=np.int64, count=len(ws))].sum(0)
+            best = int(total.argmax())
+            out.append((self.langs[best], float(1.0 / np.exp(np.maximum(total - total[best], -700.0)).sum())))
+        return out
 
 
 def train(docs: DataFrame, vocabulary_path: str, per_language: int = SAMPLE_DOCS) -> Model:
@@ -160,7 +230,10 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
         model = shared.value
         cache: dict = {}
         for batch in batches:
-            out = [model.text(t, cache) for t in batch.column("text").to_pylist()]
+            texts, out = batch.column("text").to_pylist(), []
+            with np.errstate(over="ignore"):
+                for k in range(0, len(texts), SLICE_TEXTS):
+                    out += model.texts(texts[k : k + SLICE_TEXTS], cache)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([x[0] for x in out], pa.string()), pa.array([x[1] for x in out], pa.float64())], names=["doc_id", "lang_pred", "score"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, lang_pred string, score double")

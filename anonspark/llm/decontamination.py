@@ -21,7 +21,7 @@ from pyspark.sql.types import BooleanType, DoubleType, LongType, StructField, St
 from anonspark.llm.common import slices, text_bytes, words_of
 
 PASSAGE, STRIDE = 64, 32
-#: Terms in more than this share of passages are left out, but for each item's OWN_TERMS rarest.
+#: Terms in more than this share of passages are left out, but for the rarer half of each item's, OWN_TERMS at least.
 MAX_DF, OWN_TERMS = 0.002, 8
 #: A passage with fewer kept terms than this cannot carry IDF_SHARE of an item; items of fewer than SHORT words may.
 LEAST_TERMS = 2
@@ -69,7 +69,7 @@ class Items:
         keep = frequency <= MAX_DF * passages
         for w in self.words:
             t = np.unique(self.terms(w))
-            keep[t[np.argsort(-idf[t], kind="stable")][:OWN_TERMS]] = True
+            keep[t[np.argsort(-idf[t], kind="stable")][: max(OWN_TERMS, len(t) // 2)]] = True
         self.weight = np.where(keep, idf, 0.0).astype(np.float32)
 
     def matrix(self) -> np.ndarray:

@@ -136,7 +136,7 @@ class Model:
         order = np.argsort(hashes)
         seen = np.zeros(1 << BITS, dtype=bool)
         seen[(hashes >> np.uint64(64 - BITS)).astype(np.int64)] = True
-        return hashes[order], np.array([self.table[p] for p in names], dtype=float).reshape(len(names), -1)[order], seen
+        return hashes[order], np.array([self.table[p] for p in names], dtype=float).reshape(len(names), len(self.langs))[order], seen
 
     def words(self, texts: list[str]) -> np.ndarray:
         """:meth:`word` of many words at once: words of the same length share each step of the forward algorithm."""

@@ -25,6 +25,8 @@ MAX_RULES = 500
 #: The trees are fitted on at most so many labelled URLs, those of the smallest hash.
 SAMPLE_URLS = 20_000
 TREES, DEPTH, RATE, BINS, LEAF = 40, 4, 0.2, 32, 10
+#: Numbers that describe a URL.
+FEATURES = 16
 
 
 def split_url(df: DataFrame, url: str = "url") -> DataFrame:
@@ -163,7 +165,7 @@ class UrlModel:
 
     def scores(self, urls, hosts, paths) -> np.ndarray:
         rows = [features(u, h, p, self.suffixes, self.prior) for u, h, p in zip(urls, hosts, paths, strict=True)]
-        return self.trees.predict(np.array(rows, dtype=float).reshape(len(rows), -1))
+        return self.trees.predict(np.array(rows, dtype=float).reshape(len(rows), FEATURES))
 
 
 def train(labelled: DataFrame, limit: int = SAMPLE_URLS) -> UrlModel:
@@ -177,7 +179,7 @@ def train(labelled: DataFrame, limit: int = SAMPLE_URLS) -> UrlModel:
         s[0] += v
         s[1] += 1
     suffixes = {k: (b + 10 * prior) / (n + 10) for k, (b, n) in seen.items()}
-    x = np.array([features(r.url, r.host, r.path, suffixes, prior) for r in rows], dtype=float).reshape(len(rows), -1)
+    x = np.array([features(r.url, r.host, r.path, suffixes, prior) for r in rows], dtype=float).reshape(len(rows), FEATURES)
     return UrlModel(Boosted().fit(x, y), suffixes, prior)
 
 

@@ -24,9 +24,9 @@ PASSAGE, STRIDE = 64, 32
 #: Terms in more than this share of passages are left out, but for the rarer half of each item's, OWN_TERMS at least.
 MAX_DF, OWN_TERMS = 0.002, 8
 #: A passage with fewer kept terms than this cannot carry IDF_SHARE of an item; items of fewer than SHORT words may.
-LEAST_TERMS = 2
+LEAST_TERMS = 3
 RANK = 256
-COSINE, IDF_SHARE, LCS_SHARE, ANSWER_SHARE, SHORT = 0.45, 0.6, 0.5, 0.5, 8
+COSINE, IDF_SHARE, LCS_SHARE, ANSWER_SHARE, SHORT = 0.6, 0.6, 0.5, 0.5, 8
 #: Items handled at a time; more go in further rounds.
 ROUND_ITEMS = 20_000
 #: Terms whose sketch rows travel together.

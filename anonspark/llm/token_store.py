@@ -36,10 +36,10 @@ FOOTER = "<QQQQ8s"
 FOOTER_BYTES = struct.calcsize(FOOTER)
 END_ID = 0
 #: Bytes of values at which a block, and a file, is closed. A longer document is a block of its own.
-BLOCK_BYTES, FILE_BYTES = 1 << 16, 1 << 25
+BLOCK_BYTES, FILE_BYTES = 1 << 16, 1 << 24
 BITS_A_KEY, HASHES = 10, 7
 #: Words whose ids one worker remembers at most; then it starts afresh.
-CACHE_WORDS = 600_000
+CACHE_WORDS = 200_000
 
 
 def _varint(n: int) -> bytes:
@@ -316,7 +316,7 @@ def token_tables(spark: SparkSession, docs: DataFrame, vocabulary_path: str, fol
 
     folder = folder or new_folder(spark, "tokens")
     files = written(write_tables(docs, vocabulary_path, folder), "files")
-    # One row a file: about 32 MB of ids each.
+    # One row a file: about 16 MB of ids each.
     begun = files.select("name", (F.sum("ids").over(Window.orderBy("part", "number")) - F.col("ids")).alias("file_start"))
     if files.isEmpty():
         return spark.createDataFrame([], "doc_id long, start long, n_tokens long, ids_crc32 long")

@@ -78,14 +78,18 @@ def _form(k: int, seed, emit: str, limit: int, leftover: str, seed_order: str, s
             if emit == "members":
                 out.append(pd.DataFrame({"id": ids[rows], "group_id": [f"{names}{i}" for i in g], "label": label}))
                 continue
-            for i in range(g.max() + 1):
-                n, fs, sc = kernels.moments(x[rows[g == i]])
-                if emit == "groups":
-                    out.append(pd.DataFrame({"group_id": [f"{names}{i}"], "cell": [cell], "label": [label], "n": [n], "fs": [fs], "sc": [sc]}))
-                else:
-                    u = block_uniforms(secret, f"{names}{i}", n, len(fs) * (2 if dist == "gaussian" else 1), rng)
-                    y = kernels.draw(n, fs, sc, u, dist, exact=exact_moments)
-                    out.append(pd.DataFrame({"group_id": f"{names}{i}", "ord": np.arange(1, n + 1), "label": label, "vec": list(y)}))
+            order = np.argsort(g, kind="stable")
+            parts = [kernels.moments(y) for y in np.split(x[rows][order], np.flatnonzero(np.diff(g[order])) + 1)]
+            ids_of = [f"{names}{i}" for i in range(len(parts))]
+            if emit == "groups":
+                out.append(pd.DataFrame({"group_id": ids_of, "cell": cell, "label": label, "n": [p[0] for p in parts], "fs": [p[1] for p in parts], "sc": [p[2] for p in parts]}))
+            else:
+                drawn = [
+                    kernels.draw(n, fs, sc, block_uniforms(secret, name, n, len(fs) * (2 if dist == "gaussian" else 1), rng), dist, exact=exact_moments)
+                    for name, (n, fs, sc) in zip(ids_of, parts, strict=True)
+                ]
+                sizes = [p[0] for p in parts]
+                out.append(pd.DataFrame({"group_id": np.repeat(ids_of, sizes), "ord": np.concatenate([np.arange(1, n + 1) for n in sizes]), "label": label, "vec": list(np.concatenate(drawn))}))
         return pd.concat(out, ignore_index=True)
 
     return run

@@ -3,8 +3,10 @@
 Documents are cut into overlapping passages of 64 words. TF-IDF over the benchmark's terms, with document frequencies of
 all passages, is reduced by a randomised SVD whose sketch is summed over all passages on the executors; the benchmark's
 own passages are rows of the same matrix, weighted so that they aren't lost beside the far larger corpus. Passages near
-an item by cosine are candidates. A candidate is contaminated if the longest common subsequence of words covers enough
-of the item and the words of its last sentence, the answer, are there too, so reworded leaks are found as well.
+an item by cosine are candidates, and so is every passage around which the words carry enough of the item's idf; as the
+check asks for that too, no threshold of the cosine loses a leak. A candidate is contaminated if the longest common
+subsequence of words covers enough of the item and the words of its last sentence, the answer, are there too, so
+reworded leaks are found as well.
 
 Defined results: null and empty texts are clean; items without words match nothing; items of fewer than SHORT words match
 only as a whole, word by word; without items every document is clean; extra columns are kept; rows are returned one for one.
@@ -23,10 +25,12 @@ from anonspark.llm.common import slices, text_bytes, words_of
 PASSAGE, STRIDE = 64, 32
 #: Terms in more than this share of passages are left out, but for the rarer half of each item's, OWN_TERMS at least.
 MAX_DF, OWN_TERMS = 0.002, 8
-#: A passage with fewer kept terms than this cannot carry IDF_SHARE of an item; items of fewer than SHORT words may.
-LEAST_TERMS = 3
+#: Kept terms of a passage that is compared by cosine, where no item has fewer than SHORT words.
+LEAST_TERMS = 2
 RANK = 256
-COSINE, IDF_SHARE, LCS_SHARE, ANSWER_SHARE, SHORT = 0.6, 0.6, 0.5, 0.5, 8
+COSINE, IDF_SHARE, LCS_SHARE, ANSWER_SHARE, SHORT = 0.45, 0.6, 0.5, 0.5, 8
+#: Share of an item's idf, that of its commonest terms, which is taken as present before a passage is looked at.
+SPARE = 0.2
 #: Items handled at a time; more go in further rounds.
 ROUND_ITEMS = 20_000
 #: Terms whose sketch rows travel together.
@@ -71,6 +75,26 @@ class Items:
             t = np.unique(self.terms(w))
             keep[t[np.argsort(-idf[t], kind="stable")][: max(OWN_TERMS, len(t) // 2)]] = True
         self.weight = np.where(keep, idf, 0.0).astype(np.float32)
+        self._post()
+
+    def _post(self) -> None:
+        """Of each item the rarest terms that carry all but SPARE of its idf, and how much of theirs a leak must have."""
+        self.rare, self.mass, self.need = [], [], np.zeros(len(self.words))
+        for i, w in enumerate(self.words):
+            t, n = np.unique(self.terms(w), return_counts=True)
+            mass = self.idf[t] * n
+            order = np.argsort(self.idf[t], kind="stable")
+            spared = order[np.cumsum(mass[order]) <= SPARE * mass.sum()]
+            left = np.ones(len(t), dtype=bool)
+            left[spared] = False
+            self.rare.append(t[left])
+            self.mass.append(mass[left])
+            self.need[i] = (1.0 if len(w) < SHORT else IDF_SHARE) * mass.sum() - mass[spared].sum() - 1e-6
+        term = np.concatenate([*self.rare, np.empty(0, int)])
+        order = np.argsort(term, kind="stable")
+        self.post_begin = np.searchsorted(term[order], np.arange(len(self.vocabulary) + 1))
+        self.post_item = np.repeat(np.arange(len(self.rare)), [len(t) for t in self.rare])[order]
+        self.post_mass = np.concatenate([*self.mass, np.empty(0)])[order]
 
     def matrix(self) -> np.ndarray:
         """TF-IDF rows of the items, of unit length."""
@@ -117,6 +141,32 @@ class Passages:
         keep = weight[self.term] > 0
         self.at, self.term, self.first, self.second = self.at[keep], self.term[keep], self.first[keep], self.second[keep]
 
+    def reached(self, items: Items) -> dict[tuple[int, int], np.ndarray]:
+        """(text, item) -> passages of the text around which enough of the item's rare terms are: all that verify() can accept.
+        Of all the terms, so before only()."""
+        sel = np.flatnonzero(np.diff(items.post_begin)[self.term])
+        doc, term, at = self.doc[sel], self.term[sel], self.at[sel]
+        size, many = len(items.vocabulary), len(items.words)
+        pairs = np.unique(doc * size + term)
+        t = pairs % size
+        n = items.post_begin[t + 1] - items.post_begin[t]
+        row = np.repeat(items.post_begin[t] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        keys, of = np.unique(np.repeat(pairs // size, n) * many + items.post_item[row], return_inverse=True)
+        found = keys[np.bincount(of, weights=items.post_mass[row], minlength=len(keys)) >= items.need[keys % many]]
+        out = {}
+        for d, i in zip((found // many).tolist(), (found % many).tolist(), strict=True):
+            lo, hi = np.searchsorted(doc, [d, d + 1])
+            k = np.minimum(np.searchsorted(items.rare[i], term[lo:hi]), len(items.rare[i]) - 1)
+            same = items.rare[i][k] == term[lo:hi]
+            pos = at[lo:hi][same] - int(self.doc_end[d] - self.count[d])
+            mass = np.concatenate(([0.0], np.cumsum(items.mass[i][k[same]])))
+            start = STRIDE * np.arange(int(self.passages[d]))
+            around = mass[np.searchsorted(pos, start + PASSAGE + len(items.words[i]))] - mass[np.searchsorted(pos, start - len(items.words[i]))]
+            passages = np.flatnonzero(around >= items.need[i] - 1e-6 * len(mass))
+            if len(passages):
+                out[d, i] = passages
+        return out
+
     def sums(self, rows: np.ndarray, least: int = 1) -> tuple[np.ndarray, np.ndarray]:
         """(passages with at least ``least`` terms, their sums of rows[term])."""
         two = self.first != self.second
@@ -259,19 +309,23 @@ def _judged(shared, rest: list[str]):
             with np.errstate(over="ignore"):
                 for lo, hi in slices(texts):
                     p = Passages(texts[lo:hi], items)
+                    reached = p.reached(items)
+                    pairs = {(d, int(j), i) for (d, i), passages in reached.items() for j in passages}
                     p.only(items.weight)
                     passage, z = p.sums(items.basis, least)
                     z /= np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-12)
                     for s in range(0, len(z), 8192):
                         row, item = np.nonzero(z[s : s + 8192] @ items.latent.T >= COSINE)
-                        for r, i in zip((row + s).tolist(), item.tolist(), strict=True):
-                            d = int(np.searchsorted(p.passage_end, passage[r], side="right"))
-                            begin = int(p.doc_end[d] - p.count[d])
-                            at = begin + STRIDE * int(passage[r] - (p.passage_end[d] - p.passages[d]))
-                            n = len(items.words[i])
-                            share = verify(items.words[i], items.answers[i], p.word[max(begin, at - n) : min(int(p.doc_end[d]), at + PASSAGE + n)], items.idf[items.terms(items.words[i])])
-                            if share > 0 and (-share, items.ids[i]) < (-best[lo + d][0], best[lo + d][1] if best[lo + d][1] is not None else float("inf")):
-                                best[lo + d] = (share, items.ids[i])
+                        doc = np.searchsorted(p.passage_end, passage[row + s], side="right")
+                        inner = passage[row + s] - (p.passage_end - p.passages)[doc]
+                        # Texts without enough of an item's words fail its check in any passage.
+                        pairs.update((d, j, i) for d, j, i in zip(doc.tolist(), inner.tolist(), item.tolist(), strict=True) if (d, i) in reached)
+                    for d, j, i in sorted(pairs):
+                        begin = int(p.doc_end[d] - p.count[d])
+                        at, n = begin + STRIDE * j, len(items.words[i])
+                        share = verify(items.words[i], items.answers[i], p.word[max(begin, at - n) : min(int(p.doc_end[d]), at + PASSAGE + n)], items.idf[items.terms(items.words[i])])
+                        if share > 0 and (-share, items.ids[i]) < (-best[lo + d][0], best[lo + d][1] if best[lo + d][1] is not None else float("inf")):
+                            best[lo + d] = (share, items.ids[i])
             yield pa.RecordBatch.from_arrays(
                 [*(batch.column(c) for c in rest), pa.array([i is not None for _, i in best], pa.bool_()), pa.array([i for _, i in best], pa.int64()), pa.array([s for s, _ in best], pa.float64())],
                 names=[*rest, "contaminated", "item_id", "share"],

@@ -308,6 +308,28 @@ def test_decontamination(spark):
         decontamination.ROUND_ITEMS = keep
 
 
+def test_no_leak_is_lost_by_the_cosine(spark):
+    rng = np.random.default_rng(19)
+    word = lambda: "".join(rng.choice(list("abcdefghijklmnop"), 7))
+    phrase = lambda n: " ".join(word() for _ in range(n))
+    items = {i: phrase(rng.integers(12, 25)) + "." for i in range(60)} | {i: phrase(300) + "." for i in (60, 61)}
+    docs, want = [], {}
+    for i in range(40):  # items one after another, as in a leaked benchmark file
+        some = rng.choice(60, 10, replace=False).tolist()
+        docs.append((i, " ".join(items[j] for j in some)))
+        want[i] = min(some)
+    for i in (60, 61):  # a long item, whole
+        docs.append((i, f"{phrase(90)} {items[i]} {phrase(90)}"))
+        want[i] = i
+    for i in range(100, 120):  # the passage is full of one rare word of another item
+        own, other = items[i - 100], items[i - 90].split()[2]
+        docs.append((i, " ".join([other] * 30 + [own] + [other] * 30)))
+        want[i] = i - 100
+    docs += [(i, phrase(200)) for i in range(200, 230)]
+    found = decontamination.contamination(spark, docs_of(spark, docs), spark.createDataFrame(list(items.items()), "item_id long, text string"))
+    assert {r.doc_id: r.item_id for r in found.filter("share = 1").collect()} == want and found.filter("contaminated").count() == len(want)
+
+
 def test_top_k(spark):
     rng = np.random.default_rng(11)
     x = np.round(rng.normal(size=(400, 6)) * 4) / 8

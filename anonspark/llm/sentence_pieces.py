@@ -1,13 +1,14 @@
 """SentencePiece encoding and decoding over a relational lattice.
 
-Texts are cut into words that keep the spaces before them. Of the words of each chunk of documents, every distinct one is
-taken once for the whole corpus: its substrings of bounded length are exploded, equi-joined to the piece table, grouped
+Texts are cut into words that keep the spaces before them. Of the words of each chunk of documents, every distinct one of
+at most WORD characters is taken once for the whole corpus: its substrings of bounded length are exploded, equi-joined to the piece table, grouped
 by word as lattice edges, and the best path is folded with a higher-order aggregate. The ids go back to the chunks that
-have the word. A word's path has the highest sum of piece scores; of equal ones that with the longer last piece. A
+have the word. The best path of a longer word, as URLs, hashes or text without spaces have, is found whole where its chunk
+is, by the same rule with one entry a character. A word's path has the highest sum of piece scores; of equal ones that with the longer last piece. A
 character that is no piece becomes its UTF-8 bytes, so decoding gives back any text exactly.
 
-Defined results: null text has null ids, empty text none; words longer than WORD characters are cut every WORD
-characters; U+2581 in a text is not a space and becomes bytes; rows are returned one for one; other columns are kept.
+Defined results: null text has null ids, empty text none; no word or run of spaces is cut; a model with pieces that go on
+after a word's end is refused; U+2581 in a text is not a space and becomes bytes; rows are returned one for one; other columns are kept.
 """
 
 from __future__ import annotations
@@ -20,8 +21,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StructField, StructType
 
-WORD, SPACES = 31, 16
-UNITS = re.compile(rf" {{0,{SPACES}}}[^ \n▁]{{1,{WORD}}}|\n|▁| {{1,{SPACES}}}")
+#: Characters of the longest words that go through the lattice of the whole corpus.
+WORD = 31
+UNITS = re.compile(r" *[^ \n▁]+|\n|▁| +")
 #: Text bytes of a chunk, whose words and documents meet in one task.
 CHUNK_BYTES = 16_000_000
 #: Pieces that may be broadcast as the lattice's join table.
@@ -45,11 +47,36 @@ class Pieces:
         self.rows = [(p, i, float(model.get_score(i))) for i, p in enumerate(self.names) if not special[i]]
         self.longest = max(len(p) for p, _, _ in self.rows)
         self.fallback = min(s for _, _, s in self.rows) * 2 - 10
+        self.best_of = {p: (s, i) for p, i, s in self.rows}
+        self.longest_by_first: dict[str, int] = {}
+        for p in self.best_of:
+            self.longest_by_first[p[0]] = max(len(p), self.longest_by_first.get(p[0], 1))
+            if "▁" in p.lstrip("▁") or ("\n" in p and p != "\n"):
+                raise ValueError(f"piece {p!r} goes on after a word's end")
         self.of_byte = {i: b for b, i in self.bytes.items()}
 
     def table(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame(self.rows, "piece string, id int, score double")
 
+    def path(self, word: str) -> list[int]:
+        """Edge ids of the best path of a whole word, as :func:`best_paths` finds it."""
+        text = word.replace(" ", "▁")
+        score, start, edge = [0.0] + [-np.inf] * len(text), [0] * (len(text) + 1), [0] * (len(text) + 1)
+        for at, c in enumerate(text):
+            for end in range(at + 1, min(at + self.longest_by_first.get(c, 1), len(text)) + 1):
+                s, i = self.best_of.get(text[at:end], (None, 0))
+                if s is None:
+                    if end > at + 1:
+                        continue
+                    s, i = self.fallback, -1 - ord(word[at])
+                if score[at] + s > score[end]:
+                    score[end], start[end], edge[end] = score[at] + s, at, i
+        out, end = [], len(text)
+        while end:
+            out.append(edge[end])
+            end = start[end]
+        return out[::-1]
+
     def ids(self, path: list[int]) -> list[int]:
         """An edge's id is a piece's, or -1 - code point for a character that is spelled in bytes."""
         out: list[int] = []
@@ -124,14 +151,14 @@ def _unpacked(table) -> list[pa.RecordBatch]:
     return out
 
 
-def _words_of_chunk(batches) -> list[str]:
-    """Distinct units in a fixed order, which numbers them."""
+def _words_of_chunk(batches) -> tuple[list[str], list[str]]:
+    """Distinct units of at most WORD characters and longer ones, each in a fixed order, which numbers them."""
     words: set[str] = set()
     for b in batches:
         for text in b.column("text").to_pylist():
             if text:
                 words.update(units(text))
-    return sorted(words)
+    return sorted(w for w in words if len(w) <= WORD), sorted(w for w in words if len(w) > WORD)
 
 
 def _ask(batches):
@@ -141,7 +168,7 @@ def _ask(batches):
         for chunk in np.unique(batch.column("chunk").to_numpy()):
             held.setdefault(int(chunk), []).append(batch.filter(pa.array(batch.column("chunk").to_numpy() == chunk)))
     for chunk, parts in held.items():
-        words = _words_of_chunk(b for p in parts for b in _unpacked(p))
+        words, _ = _words_of_chunk(b for p in parts for b in _unpacked(p))
         for k in range(0, len(words), 50_000):
             part = words[k : k + 50_000]
             yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(part), pa.int32()), pa.array(range(k, k + len(part)), pa.int32()), pa.array(part, pa.string())], names=["chunk", "number", "word"])
@@ -196,18 +223,24 @@ def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: i
         pieces, parts = shared.value, _unpacked(left)
         if not parts:
             return pa.table({f: [] for f in [*rest, "ids"]})
-        words = {w: i for i, w in enumerate(_words_of_chunk(parts))}
+        short, long = _words_of_chunk(parts)
+        words = {w: i for i, w in enumerate([*short, *long])}
         number, size, flat = _answers(right)
         begin = np.cumsum(size) - size
         if (flat < 0).any():
             # Edges that are spelled in bytes take several ids.
             spelled = [pieces.ids([int(e)]) for e in flat]
-            long = np.array([len(x) for x in spelled], dtype=np.int64)
-            size = np.add.reduceat(long, begin) if len(begin) else size
+            spread = np.array([len(x) for x in spelled], dtype=np.int64)
+            size = np.add.reduceat(spread, begin) if len(begin) else size
             flat = np.array([i for x in spelled for i in x], dtype=np.int32)
             begin = np.cumsum(size) - size
         first, count = np.zeros(len(words), dtype=np.int64), np.zeros(len(words), dtype=np.int64)
         first[number], count[number] = begin, size
+        if long:
+            whole = [pieces.ids(pieces.path(w)) for w in long]
+            count[len(short) :] = [len(x) for x in whole]
+            first[len(short) :] = len(flat) + np.cumsum(count[len(short) :]) - count[len(short) :]
+            flat = np.concatenate((flat, np.array([i for x in whole for i in x], dtype=np.int32)))
         tables = []
         for part in parts:
             which, ends, none = [], [0], []

@@ -226,6 +226,19 @@ def test_sentence_pieces(spark):
     assert sentence_pieces.encode(spark, docs_of(spark, []), path).count() == 0
 
 
+def test_long_words_are_not_cut(spark):
+    path = queries.tokenizer_file("piece_bpe_32k.model")
+    pieces = sentence_pieces.Pieces(path)
+    texts = [
+        "see desleleenpa.90@mail2.example.com now", "https://www.example.org/international/administration?parameters=configuration", "的" * 20 + "中国人民" * 12,
+        " " * 41 + "spaces", "x" + " " * 37, "deadbeef" * 30, "thisisaverylongsentencewithoutanyspacesinit😀andsomemoreofit", "a\n" + "b" * 33 + "▁c",
+    ]
+    got = {r.doc_id: r.ids for r in sentence_pieces.encode(spark, docs_of(spark, list(enumerate(texts))), path, 64).collect()}
+    for i, t in enumerate(texts):
+        words = re.findall(r" *[^ \n▁]+|[\n▁]| +", " " + t)  # by spaces and newlines alone
+        assert got[i] == [x for w in words for x in pieces.ids(brute_path(pieces, w))]
+
+
 def test_token_tables(spark, sf, tmp_path):
     from tokenizers import Tokenizer
 

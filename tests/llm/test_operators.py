@@ -150,6 +150,17 @@ def test_tool_calls(spark):
     assert tool_calls.link(spark, *tool_calls.from_turns(m.limit(0)), tool_calls.REPLY_SCHEMAS).count() == 0
 
 
+def test_repeated_results_and_null_turns(spark):
+    rows = [(1, 0, "user", "q")] + [(1, 1, "assistant", "a")] * 3 + [(1, 1, "assistant", "b")] * 2 + [(1, None, "user", "x"), (1, None, "assistant", "y"), (None, 0, "user", "z")]
+    rows += [(2, 5, "assistant", "lone")] * 2 + [(3, 0, "user", "q"), (3, 1, "assistant", None), (3, 1, "assistant", None)]
+    m = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = tool_calls.link(spark, *tool_calls.from_turns(m), tool_calls.REPLY_SCHEMAS).collect()
+    assert sorted((str(r.conv_id), str(r.turn), r.status, json.loads(r.json)["result"] or "") for r in got) == sorted(
+        [("1", "0", "linked", "a"), *[("1", "1", "extra", "a")] * 2, *[("1", "1", "extra", "b")] * 2, ("1", "None", "open", ""), ("1", "None", "orphan", "y"), ("None", "0", "open", "")]
+        + [("2", "5", "orphan", "lone")] * 2 + [("3", "0", "linked", ""), ("3", "1", "extra", "")]
+    )
+
+
 def brute_lines(texts):
     keyed = sorted(((i is None, i or 0), t) for i, t in texts if t is not None)
     seen, out = {}, {}

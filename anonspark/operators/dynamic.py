@@ -2,7 +2,8 @@
 
 ``sequential`` replays each cell's arrivals in order, exactly one at a time. ``microbatch`` sends a whole batch to the
 nearest centroids as they stand, adds moments, and halves until every group is below 2k. Order inside a cell is the
-order given; cells don't see each other, which is the method's price for running in parallel.
+order given; cells don't see each other, which is the method's price for running in parallel. Arrivals of a class and cell
+without groups start some once they are k; until then they wait, or the small policy holds for them.
 """
 
 from __future__ import annotations
@@ -38,11 +39,36 @@ def start_cell(rows: np.ndarray, k: int, split: str = "corrected", init: int | N
 
 def absorb(arrivals: DataFrame, k: int, order_by: tuple[str, ...], groups: DataFrame | None = None, init: int | None = None, split: str = "corrected", small: str = "error") -> DataFrame:
     """Sequential replay: groups after all arrivals. ``arrivals`` has vec, label, cell (or none) and the order columns;
-    ``groups`` are the ones to start from, else each cell starts from its first arrivals."""
+    ``groups`` are the ones to start from, else each cell starts from its first arrivals. The policy ``small`` holds for classes,
+    and for cells without groups, of fewer than k arrivals; cells are not pooled but raise."""
     if "cell" not in arrivals.columns:
         arrivals = arrivals.withColumn("cell", F.lit(""))
     if groups is None:
         arrivals = static.check_sizes(arrivals, k, small)
+    _, ready, waiting = parted(arrivals, groups, k)
+    few = waiting.select("label", "cell").distinct().limit(20).collect()
+    if few and small != "suppress":
+        raise static.TooFewRecords(f"cells with fewer than {k} records: {sorted((str(r.label), str(r.cell)) for r in few)}")
+    if few:
+        arrivals = ready if groups is None else _of_cells(arrivals, waiting, "left_anti")
+    return _replayed(arrivals, k, order_by, groups, init, split)
+
+
+def _of_cells(points: DataFrame, cells: DataFrame, how: str) -> DataFrame:
+    """Points whose class and cell are (left_semi) or aren't (left_anti) those of ``cells``."""
+    c = cells.select(F.col("label").alias("_l"), F.col("cell").alias("_c")).distinct()
+    return points.join(c, points.label.eqNullSafe(c["_l"]) & points.cell.eqNullSafe(c["_c"]), how)
+
+
+def parted(arrivals: DataFrame, groups: DataFrame | None, k: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Arrivals whose class and cell have groups, those that are k or more without, and fewer than k."""
+    known, new = (arrivals.limit(0), arrivals) if groups is None else (_of_cells(arrivals, groups, "left_semi"), _of_cells(arrivals, groups, "left_anti"))
+    sizes = new.groupBy("label", "cell").agg(F.count("*").alias("n"))
+    low = sizes.filter(F.col("n") < k)
+    return known, _of_cells(new, low, "left_anti"), _of_cells(new, low, "left_semi")
+
+
+def _replayed(arrivals: DataFrame, k: int, order_by: tuple[str, ...], groups: DataFrame | None, init: int | None, split: str) -> DataFrame:
     rows = arrivals.select("label", "cell", "vec", *order_by)
 
     def replay(key, old: pd.DataFrame | None, new: pd.DataFrame) -> pd.DataFrame:
@@ -86,19 +112,36 @@ def split_until_small(groups: DataFrame, k: int) -> DataFrame:
 
 
 def nearest_centroid(points: DataFrame, groups: DataFrame, d: int, by_cell: bool = True) -> DataFrame:
-    """id, vec, group_id: within the class and cell, so centroids are joined by key and never broadcast whole."""
+    """id, vec, group_id: within the class and cell, so centroids are joined by key and never broadcast whole. One row a point,
+    whether or not ids are repeated; points of a class and cell without groups have none."""
     c = groups.select(F.col("label").alias("_l"), F.col("cell").alias("_c"), "group_id", moments.mean("fs", "n").alias("centroid"))
-    same = points.label.eqNullSafe(c["_l"]) & (points.cell == c["_c"])
-    paired = points.join(c, same).select("id", "vec", "label", "cell", "group_id", squared_distance(F.col("vec"), F.col("centroid")).alias("dist"))
-    return paired.groupBy("id", "label", "cell").agg(F.min_by("group_id", F.struct("dist", "group_id")).alias("group_id"), F.first("vec").alias("vec"))
+    point = ["id", "vec", "label", "cell"]
+    counted = points.groupBy(*point).agg(F.count("*").cast("int").alias("copies"))
+    same = counted.label.eqNullSafe(c["_l"]) & counted.cell.eqNullSafe(c["_c"])
+    paired = counted.join(c, same).select(*point, "copies", "group_id", squared_distance(F.col("vec"), F.col("centroid")).alias("dist"))
+    nearest = paired.groupBy(*point).agg(F.min_by("group_id", F.struct("dist", "group_id")).alias("group_id"), F.first("copies").alias("copies"))
+    return nearest.select("id", "label", "cell", "group_id", "vec", F.explode(F.array_repeat(F.lit(0), F.col("copies"))).alias("copy")).drop("copy")
 
 
-def absorb_batch(groups: DataFrame, arrivals: DataFrame, k: int, d: int) -> DataFrame:
-    """Micro-batch: nearest centroids as they stand, one sum of moments, then halving."""
+def absorb_waiting(groups: DataFrame | None, arrivals: DataFrame, k: int, d: int, order_by: tuple[str, ...] = ("id",)) -> tuple[DataFrame, DataFrame]:
+    """(groups, pending) after a micro-batch: nearest centroids as they stand, one sum of moments, then halving. A class and cell
+    without groups starts with its first k or more arrivals, in order; fewer are pending, to be given again with the next batch."""
     if "cell" not in arrivals.columns:
         arrivals = arrivals.withColumn("cell", F.lit(""))
-    near = nearest_centroid(arrivals, groups, d)
+    known, ready, pending = parted(arrivals.select(*dict.fromkeys(["id", "label", "cell", "vec", *order_by])), groups, k)
     keys = ["group_id", "cell", "label"]
-    added = moments.group_moments(near, keys, d)
+    started = _replayed(ready, k, order_by, None, None, "corrected").select(*keys, "n", "fs", "sc")
+    if groups is None:
+        return started, pending
+    added = moments.group_moments(nearest_centroid(known, groups, d), keys, d)
     whole = moments.merge(groups.select(*keys, "n", "fs", "sc").unionByName(added.select(*keys, "n", "fs", "sc")), keys, d)
-    return split_until_small(whole, k)
+    return split_until_small(whole, k).unionByName(started), pending
+
+
+def absorb_batch(groups: DataFrame, arrivals: DataFrame, k: int, d: int) -> DataFrame:
+    """Groups after one micro-batch that leaves nothing pending; else it raises."""
+    now, pending = absorb_waiting(groups, arrivals, k, d)
+    few = pending.select("label", "cell").distinct().limit(20).collect()
+    if few:
+        raise static.TooFewRecords(f"cells without groups and with fewer than {k} records: {sorted((str(r.label), str(r.cell)) for r in few)}")
+    return now

@@ -92,17 +92,19 @@ def snapshot_as_of(upserts: DataFrame, times: DataFrame) -> DataFrame:
 
 def microbatch(stream: DataFrame, path: str, k: int, d: int, checkpoint: str) -> StreamingQuery:
     """foreachBatch maintenance: groups live as versioned Parquet folders under ``path``; a batch that runs again writes its own
-    version again, so the result is the same."""
+    version again, so the result is the same. Arrivals of a class and cell that has no group and fewer than k of them wait, as raw
+    rows, in versioned folders under ``path``-pending, which needs the access rules of the raw data."""
 
     def step(batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
-        before = spark.read.parquet(f"{path}/version={batch_id - 1}") if batch_id else None
         if "cell" not in batch.columns:
             batch = batch.withColumn("cell", F.lit(""))
-        if before is None:
-            now = dynamic.absorb(batch, k, ("ts", "id"), small="suppress")
-        else:
-            now = dynamic.absorb_batch(before, batch, k, d)
+        batch, before = batch.select("id", "ts", "label", "cell", "vec"), None
+        if batch_id:
+            before = spark.read.schema(dynamic.GROUP_SHAPE).parquet(f"{path}/version={batch_id - 1}")
+            batch = batch.unionByName(spark.read.schema(batch.schema).parquet(f"{path}-pending/version={batch_id - 1}"))
+        now, pending = dynamic.absorb_waiting(before, batch, k, d, ("ts", "id"))
+        pending.write.mode("overwrite").parquet(f"{path}-pending/version={batch_id}")
         now.write.mode("overwrite").parquet(f"{path}/version={batch_id}")
 
     return stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

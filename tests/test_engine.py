@@ -181,6 +181,29 @@ def test_microbatch_stream(spark, tmp_path, cloud):
     assert p.records == 600 and p.least >= 10 and p.most < 20
 
 
+def test_late_classes_and_repeated_ids_are_kept(spark, tmp_path, cloud):
+    rows = cloud.withColumns({"label": F.lit("x"), "cell": F.lit(""), "ts": F.timestamp_seconds(F.col("id"))}).select("id", "ts", "vec", "label", "cell")
+    late = F.when(F.col("id") % 100 < 4, "late").otherwise("x")  # 4 of each 100 records, so 12 with batch 2
+    src, into = rows.withColumn("label", late), str(tmp_path / "in")
+    for i in range(3):
+        part = src.filter(F.col("id").between(100 * i, 100 * i + 99) & ((F.lit(i) > 0) | (F.col("label") == "x")))
+        (part.unionByName(part.filter("label = 'late'")) if i == 2 else part).coalesce(1).write.mode("append").parquet(into)
+        maintain.microbatch(spark.readStream.schema(src.schema).parquet(into), str(tmp_path / "out"), 10, 3, str(tmp_path / "c")).awaitTermination()
+        got = {r.label: r.n for r in spark.read.parquet(str(tmp_path / f"out/version={i}")).groupBy("label").agg(F.sum("n").alias("n")).collect()}
+        waits = spark.read.parquet(str(tmp_path / f"out-pending/version={i}")).count()
+        assert (got, waits) == [({"x": 96}, 0), ({"x": 192}, 4), ({"x": 288, "late": 12}, 0)][i]
+    first = dynamic.absorb(rows.filter("id < 250"), 10, ("id",))
+    same = rows.filter("id >= 250").withColumn("id", F.lit(7))
+    assert dynamic.absorb_batch(first, same.unionByName(same), 10, 3).agg(F.sum("n")).first()[0] == 250 + 2 * 350
+    with pytest.raises(static.TooFewRecords):
+        dynamic.absorb_batch(first, src.filter("id < 104"), 10, 3)
+    small = rows.withColumn("cell", F.when(F.col("id") < 9, "a").otherwise("b"))
+    with pytest.raises(static.TooFewRecords):
+        dynamic.absorb(small, 10, ("id",))
+    with pytest.raises(static.TooFewRecords):
+        dynamic.absorb(small, 10, ("id",), groups=first)
+
+
 def test_flagship(spark, sf):
     import __spark_entry__
 

@@ -181,8 +181,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, bands: int = BANDS, ro
     sizes = written(labelled.groupBy("key", "component").agg(F.count("*").alias("m")), "sizes")
     # The bucket's largest component is met by the others; its own members are not compared with each other.
     split = sizes.groupBy("key").agg(F.max_by("component", F.struct("m", "component")).alias("main"), F.count("*").alias("c")).filter("c > 1").select("key", "main")
-    bits = sketch.select("doc_id", "parity").dropDuplicates(["doc_id"])
-    open_ = labelled.join(written(split, "split"), "key").join(bits, "doc_id")
+    # A doc_id on several texts of one size has a row for each sketch: a pair is refuted only if all of them refute it.
+    bits = sketch.select("doc_id", F.col("n_shingles").alias("n"), "parity").distinct()
+    open_ = labelled.join(written(split, "split"), "key").join(bits, ["doc_id", "n"])
     open_ = written(open_.select("key", "doc_id", "n", "component", "main", *[F.get("parity", i).alias(f"p{i}") for i in range(PARITY)]), "open")
     rename = lambda df, side: df.select("key", *[F.col(c).alias(f"{c}_{side}") for c in df.columns if c != "key"])
     x, y = rename(open_.filter("component <> main"), "x"), rename(open_, "y")

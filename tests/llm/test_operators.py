@@ -62,6 +62,19 @@ def test_near_duplicates(spark):
     assert len(lone) == 2
 
 
+def test_repeated_id_keeps_the_links_of_each_text(spark):
+    rng = np.random.default_rng(12)
+    phrase = lambda n: " ".join(f"w{x}" for x in rng.integers(10**9, size=n))
+    texts = []
+    for f in range(6):
+        core, at = phrase(90), 1000 * f
+        texts += [(at + i, f"{core} {phrase(30)}") for i in range(60)]  # in their buckets, but linked with none
+        texts += [(at + 100, phrase(93 + i)) for i in range(8)]  # other texts of the same id
+        texts += [(at + 100, f"{core} {phrase(7)}"), (at + 101, f"{core} {phrase(7)}")]
+    got = {r.doc_id: r.component_id for r in near_dup.near_duplicates(spark, docs_of(spark, texts)).collect()}
+    assert {i: c for i, c in got.items() if i != c} == {1000 * f + 101: 1000 * f + 100 for f in range(6)}
+
+
 def test_parity_is_a_lower_bound():
     rng = np.random.default_rng(1)
     for _ in range(50):

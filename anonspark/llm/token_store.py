@@ -176,14 +176,16 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.known: dict[str, bytes] = {}
         self.spaced = np.zeros(self.tokenizer.get_vocab_size(with_added_tokens=True), dtype=bool)
         for piece, i in self.tokenizer.get_vocab().items():
             self.spaced[i] = piece.startswith("\u0120")  # byte-level form of a space
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        known, split = self.known, [self._words(t) for t in texts]
+        # A text that holds a special token is encoded whole, as the tokenizer may join or strip what is around it.
+        marked = [any(s in t for s in self.special) for t in texts]
+        known, split = self.known, [[] if m else self._words(t) for t, m in zip(texts, marked, strict=True)]
         if len(known) > CACHE_WORDS:
             known.clear()
         new = {w for words in split for w in words if w not in known}
@@ -198,7 +200,8 @@ class Encoder:
         rest = [w for w in new if w not in known]
         for w, e in zip(rest, self.tokenizer.encode_batch_fast(rest, add_special_tokens=False), strict=True):
             known[w] = np.array(e.ids, dtype="<u4").tobytes()
-        return [b"".join([known[w] for w in words]) for words in split]
+        whole = iter(self.tokenizer.encode_batch_fast([t for t, m in zip(texts, marked, strict=True) if m], add_special_tokens=False))
+        return [np.array(next(whole).ids, dtype="<u4").tobytes() if m else b"".join([known[w] for w in words]) for words, m in zip(split, marked, strict=True)]
 
     @staticmethod
     def _words(text: str) -> list[str]:

@@ -281,6 +281,16 @@ def test_token_tables(spark, sf, tmp_path):
     assert token_store.token_tables(spark, d.limit(0), path).count() == 0
 
 
+def test_special_tokens_in_a_text():
+    from tokenizers import Tokenizer
+
+    path = queries.tokenizer_file("byte_bpe_50k.json")
+    tok = Tokenizer.from_file(path)
+    texts = ["one <|endoftext|> two", "<|endoftext|>", "a<|endoftext|><|endoftext|> b", "plain text", "", "<|endoftext| >"]
+    got = [np.frombuffer(x, dtype="<u4").tolist() for x in token_store.Encoder(path).encode(texts)]
+    assert got == [tok.encode(t, add_special_tokens=False).ids for t in texts] and 50256 in got[0]
+
+
 def test_table_files():
     rng, keep = np.random.default_rng(3), token_store.BLOCK_BYTES
     token_store.BLOCK_BYTES = 256

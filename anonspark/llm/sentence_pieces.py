@@ -1,14 +1,17 @@
 """SentencePiece encoding and decoding over a relational lattice.
 
-Texts are cut into words that keep the spaces before them. Of the words of each chunk of documents, every distinct one of
-at most WORD characters is taken once for the whole corpus: its substrings of bounded length are exploded, equi-joined to the piece table, grouped
-by word as lattice edges, and the best path is folded with a higher-order aggregate. The ids go back to the chunks that
-have the word. The best path of a longer word, as URLs, hashes or text without spaces have, is found whole where its chunk
-is, by the same rule with one entry a character. A word's path has the highest sum of piece scores; of equal ones that with the longer last piece. A
-character that is no piece becomes its UTF-8 bytes, so decoding gives back any text exactly.
-
-Defined results: null text has null ids, empty text none; no word or run of spaces is cut; a model with pieces that go on
-after a word's end is refused; U+2581 in a text is not a space and becomes bytes; rows are returned one for one; other columns are kept.
+Texts are cut into words that keep the spaces before them, and words into parts wherever no piece of the model holds the two
+characters beside the cut, so that the best path of a word is that of its parts. Documents are gathered, in the order of their
+partition, into chunks of bounded size. Each chunk asks for its distinct parts; every distinct one of at most WORD characters
+goes once through the lattice of the whole corpus: its substrings of bounded length are exploded, equi-joined to the piece
+table, grouped by part as lattice edges, and the best path is folded with a higher-order aggregate. Paths are joined back to the
+chunks that asked, and meet the chunk's documents there. The best path of a longer part is found where its chunk is, by the
+same rule with one entry a character. A path has the highest sum of piece scores; of equal ones that with the longer last
+piece. A character that is no piece becomes its UTF-8 bytes, so decoding gives back any text exactly.
+
+Defined results: null text has null ids, empty text none; a model with pieces that go on after a word's end, or that hold a
+space, is refused; U+2581 in a text is not a space and becomes bytes; rows are returned one for one; other columns are kept,
+but for one of the name of the column that is added (``ids``, ``decoded``), which is replaced.
 """
 
 from __future__ import annotations
@@ -17,15 +20,20 @@ import re
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, IntegerType, StructField, StructType
+from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-#: Characters of the longest words that go through the lattice of the whole corpus.
-WORD = 31
+#: Characters of the longest parts that go through the lattice of the whole corpus.
+WORD = 127
 UNITS = re.compile(r" *[^ \n▁]+|\n|▁| +")
-#: Text bytes of a chunk, whose words and documents meet in one task.
-CHUNK_BYTES = 16_000_000
+#: Text bytes at which a chunk is closed; its documents meet their paths in one task. A longer document is a chunk of its own.
+CHUNK_BYTES = 32_000_000
+#: Text bytes that are compressed together, and rows of answers.
+BLOB_BYTES, ANSWER_ROWS = 4_000_000, 200_000
+#: Input bytes for each partition of the lattice, and partitions at most.
+LATTICE_BYTES, LATTICE_PARTITIONS = 8_000_000, 50_000
 #: Pieces that may be broadcast as the lattice's join table.
 MAX_PIECES = 1_000_000
 
@@ -51,20 +59,38 @@ class Pieces:
         self.longest_by_first: dict[str, int] = {}
         for p in self.best_of:
             self.longest_by_first[p[0]] = max(len(p), self.longest_by_first.get(p[0], 1))
-            if "▁" in p.lstrip("▁") or ("\n" in p and p != "\n"):
-                raise ValueError(f"piece {p!r} goes on after a word's end")
-        self.of_byte = {i: b for b, i in self.bytes.items()}
+            if "▁" in p.lstrip("▁") or ("\n" in p and p != "\n") or " " in p:
+                raise ValueError(f"piece {p!r} goes on after a word's end or holds a space")
+        #: Pairs of characters that some piece holds side by side.
+        self.pairs = {p[i - 1 : i + 1].replace("▁", " ") for p in self.best_of for i in range(1, len(p))}
+        self.of_id = [p.replace("▁", " ").encode() for p in self.names]
+        for b, i in self.bytes.items():
+            self.of_id[i] = bytes([b])
 
     def table(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame(self.rows, "piece string, id int, score double")
 
+    def lengths(self, spark: SparkSession) -> DataFrame:
+        """Of each three characters that begin a piece, the lengths worth a look-up."""
+        by_start: dict[str, set] = {}
+        for p in self.best_of:
+            if len(p) > 2:
+                by_start.setdefault(p[:3], {1, 2}).add(len(p))
+        return spark.createDataFrame([(s, sorted(n)) for s, n in by_start.items()], "head string, sizes array<int>")
+
+    def parts(self, word: str) -> list[str]:
+        """The word cut where no piece crosses."""
+        pairs = self.pairs
+        cuts = [i for i in range(1, len(word)) if word[i - 1 : i + 1] not in pairs]
+        return [word[a:b] for a, b in zip([0, *cuts], [*cuts, len(word)], strict=True)] if cuts else [word]
+
     def path(self, word: str) -> list[int]:
-        """Edge ids of the best path of a whole word, as :func:`best_paths` finds it."""
+        """Edge codes of the best path, as :func:`best_paths` finds it."""
         text = word.replace(" ", "▁")
         score, start, edge = [0.0] + [-np.inf] * len(text), [0] * (len(text) + 1), [0] * (len(text) + 1)
         for at, c in enumerate(text):
             for end in range(at + 1, min(at + self.longest_by_first.get(c, 1), len(text)) + 1):
-                s, i = self.best_of.get(text[at:end], (None, 0))
+                s, i = self.best_of.get(text[at:end], (None, 0)) if word[at] != "▁" else (None, 0)
                 if s is None:
                     if end > at + 1:
                         continue
@@ -78,7 +104,7 @@ class Pieces:
         return out[::-1]
 
     def ids(self, path: list[int]) -> list[int]:
-        """An edge's id is a piece's, or -1 - code point for a character that is spelled in bytes."""
+        """An edge's code is a piece's id, or -1 - code point for a character that is spelled in bytes."""
         out: list[int] = []
         for i in path:
             out += [i] if i >= 0 else [self.bytes[b] for b in chr(-1 - i).encode()]
@@ -86,14 +112,8 @@ class Pieces:
 
     def decode(self, ids) -> str:
         """The text of the ids of a whole document."""
-        out = bytearray()
-        for i in ids:
-            b = self.of_byte.get(i)
-            if b is not None:
-                out.append(b)
-            else:
-                out += self.names[i].replace("▁", " ").encode()
-        return out.decode()[1:]
+        of_id = self.of_id
+        return b"".join([of_id[i] for i in ids]).decode()[1:]
 
 
 def units(text: str) -> list[str]:
@@ -102,167 +122,251 @@ def units(text: str) -> list[str]:
 
 
 def best_paths(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """word, path (array of edge ids), and the other columns of ``words``, one row a distinct word. Other columns travel on one
-    edge of each word only."""
+    """word, path (array of edge codes) of each of the distinct words, which have at most WORD characters."""
     spark = words.sparkSession
-    rest = [c for c in words.columns if c != "word"]
-    spans = words.select("word", *rest, F.explode(F.sequence(F.lit(0), F.length("word") - 1)).alias("start"))
-    one = lambda n: F.substring(F.col("word"), F.col("start") + 1, n)
-    sizes = F.sequence(F.lit(1), F.least(F.lit(pieces.longest), F.length("word") - F.col("start")))
-    once = [F.when(F.col("start") == 0, F.col(c)).alias(c) for c in rest]
-    edges = spans.select("word", "start", *once, F.explode(F.transform(sizes, lambda n: F.struct(n.alias("n"), one(n).alias("s")))).alias("e"))
-    once = [F.when(F.col("e.n") == 1, F.col(c)).alias(c) for c in rest]
-    edges = edges.select("word", "start", *once, (F.col("start") + F.col("e.n")).alias("end"), F.col("e.s").alias("s"), F.translate("e.s", " ▁", "▁").alias("piece"))
-    edges = edges.join(F.broadcast(pieces.table(spark)), "piece", "left").filter((F.col("end") - F.col("start") == 1) | F.col("id").isNotNull())
-    edge = F.struct("end", "start", F.coalesce("score", F.lit(pieces.fallback)).alias("score"), F.coalesce("id", -1 - F.ascii("s")).alias("id"))
-    lattice = edges.groupBy("word").agg(F.array_sort(F.collect_list(edge)).alias("edges"), *[F.first(c, ignorenulls=True).alias(c) for c in rest])
+    # Piece tables write a space as U+2581; that character itself is no space, so the two change places.
+    spans = words.select("word", F.translate("word", " ▁", "▁ ").alias("text")).select("word", "text", F.explode(F.sequence(F.lit(0), F.length("word") - 1)).alias("start"))
+    spans = spans.select("word", "start", F.expr(f"substring(text, start + 1, {pieces.longest})").alias("tail"))
+    spans = spans.withColumn("head", F.substring("tail", 1, 3)).join(F.broadcast(pieces.lengths(spark)), "head", "left")
+    spans = spans.select("word", "start", "tail", F.explode(F.coalesce("sizes", F.array(F.lit(1), F.lit(2)))).alias("n")).filter(F.col("n") <= F.length("tail"))
+    spans = spans.select("word", "start", "n", F.expr("substring(tail, 1, n)").alias("piece"))
+    edges = spans.join(F.broadcast(pieces.table(spark)), "piece", "left").filter((F.col("n") == 1) | F.col("id").isNotNull())
+    code = F.coalesce("id", -1 - F.ascii(F.translate("piece", " ▁", "▁ "))).cast("long").bitwiseAND(F.lit(0xFFFFFFFF))
+    # An edge's end, start and code in one number, which sorts by end, then start.
+    place = F.shiftleft((F.col("start") + F.col("n")).cast("long"), 48).bitwiseOR(F.shiftleft(F.col("start").cast("long"), 32)).bitwiseOR(code)
+    edge = F.struct(place.alias("place"), F.coalesce("score", F.lit(pieces.fallback)).alias("score"))
+    lattice = edges.groupBy("word").agg(F.array_sort(F.collect_list(edge)).alias("edges"))
     none = F.array(F.struct(F.lit(0.0).alias("score"), F.array().cast("array<int>").alias("path")))
 
     def take(best, e):
-        before = F.get(best, e["start"])
-        new = F.struct((before["score"] + e["score"]).alias("score"), F.concat(before["path"], F.array(e["id"])).alias("path"))
+        end = F.shiftright(e["place"], 48).cast("int")
+        before = F.get(best, F.shiftright(e["place"], 32).bitwiseAND(F.lit(0xFFFF)).cast("int"))
+        code = F.shiftright(F.shiftleft(e["place"], 32), 32).cast("int")
+        new = F.struct((before["score"] + e["score"]).alias("score"), F.concat(before["path"], F.array(code)).alias("path"))
         return (
-            F.when(F.size(best) <= e["end"], F.concat(best, F.array(new)))
-            .when(before["score"] + e["score"] > F.get(best, e["end"])["score"], F.concat(F.slice(best, 1, e["end"]), F.array(new)))
+            F.when(F.size(best) <= end, F.concat(best, F.array(new)))
+            .when(before["score"] + e["score"] > F.get(best, end)["score"], F.concat(F.slice(best, 1, end), F.array(new)))
             .otherwise(best)
         )
 
-    return lattice.select("word", F.aggregate("edges", none, take, lambda best: F.element_at(best, -1)["path"]).alias("path"), *rest)
+    return lattice.select("word", F.aggregate("edges", none, take, lambda best: F.element_at(best, -1)["path"]).alias("path"))
 
 
-def _pack(batches):
-    """(chunk, blob) of some documents of a chunk: their columns as compressed Arrow, so that the shuffle moves few bytes."""
+def _chunked(batches, chunk_bytes: int):
+    """(chunk, batch) of runs of rows that belong together: of one chunk, and of about BLOB_BYTES of text."""
+    from pyspark import TaskContext
+
+    first, number, held = TaskContext.get().partitionId() << 32, 0, 0
     for batch in batches:
-        chunk = batch.column("chunk").to_numpy()
-        rows = batch.drop_columns(["chunk"])
-        for c in np.unique(chunk):
-            part = rows.take(pa.array(np.flatnonzero(chunk == c)))
+        size = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+        begin = blob = 0
+        for i, n in enumerate(size.tolist()):
+            if i > begin and (held + n > chunk_bytes or blob + n > BLOB_BYTES):
+                yield first + number, batch.slice(begin, i - begin)
+                begin, blob = i, 0
+            if held + n > chunk_bytes and held:
+                number, held = number + 1, 0
+            held, blob = held + n, blob + n
+        if begin < batch.num_rows:
+            yield first + number, batch.slice(begin)
+
+
+def _pack(chunk_bytes: int):
+    """(chunk, blob, size) of some documents of a chunk: their columns as compressed Arrow, so that the shuffle moves few bytes."""
+
+    def run(batches):
+        for chunk, part in _chunked(batches, chunk_bytes):
             sink = pa.BufferOutputStream()
             with pa.ipc.new_stream(sink, part.schema) as writer:
                 writer.write_batch(part)
-            yield pa.RecordBatch.from_arrays([pa.array([int(c)], pa.int32()), pa.array([pa.Codec("zstd", 6).compress(sink.getvalue(), asbytes=True)], pa.binary()), pa.array([sink.getvalue().size], pa.int64())], names=["chunk", "blob", "size"])
+            raw = sink.getvalue()
+            yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.array([pa.Codec("zstd", 6).compress(raw, asbytes=True)], pa.binary()), pa.array([raw.size], pa.int64())], names=["chunk", "blob", "size"])
 
+    return run
 
-def _unpacked(table) -> list[pa.RecordBatch]:
-    out = []
-    for blob, size in zip(table.column("blob"), table.column("size").to_pylist(), strict=True):
-        raw = pa.decompress(blob.as_buffer(), decompressed_size=size, codec="zstd")
-        out += list(pa.ipc.open_stream(raw))
-    return out
 
+def _ask(shared, chunk_bytes: int):
+    """(chunk, word) of each distinct part of a chunk that goes through the lattice."""
 
-def _words_of_chunk(batches) -> tuple[list[str], list[str]]:
-    """Distinct units of at most WORD characters and longer ones, each in a fixed order, which numbers them."""
-    words: set[str] = set()
-    for b in batches:
-        for text in b.column("text").to_pylist():
-            if text:
-                words.update(units(text))
-    return sorted(w for w in words if len(w) <= WORD), sorted(w for w in words if len(w) > WORD)
+    def asked(chunk, words):
+        seen = {p for w in words for p in shared.value.parts(w)}
+        part = pa.array(sorted(p for p in seen if len(p) <= WORD), pa.string())
+        for k in range(0, len(part), 50_000):
+            rows = part[k : k + 50_000]
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(rows), chunk), pa.int64()), rows], names=["chunk", "word"])
 
+    def run(batches):
+        words: set[str] = set()
+        last = None
+        for chunk, part in _chunked(batches, chunk_bytes):
+            if chunk != last and words:
+                yield from asked(last, words)
+                words = set()
+            last = chunk
+            for text in part.column("text").to_pylist():
+                if text:
+                    words.update(units(text))
+        if words:
+            yield from asked(last, words)
+
+    return run
+
+
+def _planes(*arrays) -> bytes:
+    """32-bit integers, bytes of the same weight together."""
+    return np.concatenate(arrays).astype("<i4").view(np.uint8).reshape(-1, 4).T.tobytes()
 
-def _ask(batches):
-    """(chunk, number, word) of each distinct word of a chunk; a partition holds all of its chunks."""
-    held: dict[int, list] = {}
-    for batch in batches:
-        for chunk in np.unique(batch.column("chunk").to_numpy()):
-            held.setdefault(int(chunk), []).append(batch.filter(pa.array(batch.column("chunk").to_numpy() == chunk)))
-    for chunk, parts in held.items():
-        words, _ = _words_of_chunk(b for p in parts for b in _unpacked(p))
-        for k in range(0, len(words), 50_000):
-            part = words[k : k + 50_000]
-            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(part), pa.int32()), pa.array(range(k, k + len(part)), pa.int32()), pa.array(part, pa.string())], names=["chunk", "number", "word"])
+
+def _unpacked(raw) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """(words, path lengths, edge codes) of one blob of answers."""
+    n, m = np.frombuffer(raw, dtype="<i8", count=2).tolist()
+    ints = np.frombuffer(raw, dtype=np.uint8, count=4 * (2 * n + m), offset=16).reshape(4, -1).T.copy().view("<i4").ravel()
+    text, ends = bytes(raw)[16 + 4 * (2 * n + m) :].decode(), np.cumsum(ints[:n]).tolist()
+    return [text[a:b] for a, b in zip([0, *ends], ends, strict=False)], ints[n : 2 * n], ints[2 * n :]
 
 
 def _answer(batches):
-    """Paths of one task's words, gathered for each chunk that asked: numbers, path lengths and edge ids, compressed."""
-    held: dict[int, list] = {}
+    """Of some rows (chunk, word, path), those of each chunk together: words, path lengths and edge codes, compressed."""
+
+    def packed(held):
+        table = pa.Table.from_batches(held).combine_chunks().sort_by([("chunk", "ascending"), ("word", "ascending")])
+        chunk = table.column("chunk").to_numpy()
+        cuts = np.flatnonzero(np.diff(chunk, prepend=chunk[0] - 1))
+        chunks, blobs, sizes = [], [], []
+        for a, b in zip(cuts.tolist(), [*cuts[1:].tolist(), len(chunk)], strict=True):
+            part = table.slice(a, b - a)
+            words = "".join(part.column("word").to_pylist()).encode()
+            long, path = pc.utf8_length(part.column("word")).to_numpy(), pc.list_value_length(part.column("path")).to_numpy()
+            flat = pc.list_flatten(part.column("path")).to_numpy()
+            raw = np.array([len(long), len(flat)], dtype="<i8").tobytes() + _planes(long, path, flat) + words
+            chunks.append(int(chunk[a]))
+            blobs.append(pa.compress(raw, codec="zstd", asbytes=True))
+            sizes.append(len(raw))
+        return pa.RecordBatch.from_arrays([pa.array(chunks, pa.int64()), pa.array(blobs, pa.binary()), pa.array(sizes, pa.int64())], names=["chunk", "blob", "size"])
+
+    held, rows = [], 0
     for batch in batches:
-        paths = batch.column("path").to_pylist()
-        for path, asked in zip(paths, batch.column("asked").to_pylist(), strict=True):
-            for a in asked:
-                held.setdefault(a["chunk"], []).append((a["number"], path))
-    for chunk, rows in held.items():
-        rows.sort(key=lambda r: r[0])
-        number = np.diff(np.array([n for n, _ in rows], dtype=np.int32), prepend=np.int32(0)).astype(np.int32)
-        size = np.array([len(p) for _, p in rows], dtype=np.int32)
-        flat = np.array([i for _, p in rows for i in p], dtype=np.int32)
-        raw = np.concatenate(([np.int32(len(rows))], number, size, flat)).astype(np.int32)
-        shuffled = raw.view(np.uint8).reshape(-1, 4).T.tobytes()  # bytes of the same weight together
-        yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int32()), pa.array([pa.compress(shuffled, codec="zstd", asbytes=True)], pa.binary()), pa.array([len(shuffled)], pa.int64())], names=["chunk", "blob", "size"])
-
-
-def _answers(table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(numbers, path lengths, edge ids) of all blobs of a chunk."""
-    numbers, sizes, flats = [np.empty(0, np.int32)], [np.empty(0, np.int32)], [np.empty(0, np.int32)]
+        held.append(batch)
+        rows += batch.num_rows
+        if rows >= ANSWER_ROWS:
+            yield packed(held)
+            held, rows = [], 0
+    if rows:
+        yield packed(held)
+
+
+def _blobs(table: pa.Table):
     for blob, size in zip(table.column("blob"), table.column("size").to_pylist(), strict=True):
-        raw = np.frombuffer(pa.decompress(blob.as_buffer(), decompressed_size=size, codec="zstd"), dtype=np.uint8).reshape(4, -1).T.copy().view(np.int32).ravel()
-        n = int(raw[0])
-        numbers.append(np.cumsum(raw[1 : n + 1]))
-        sizes.append(raw[n + 1 : 2 * n + 1])
-        flats.append(raw[2 * n + 1 :])
-    return np.concatenate(numbers), np.concatenate(sizes), np.concatenate(flats)
+        yield pa.decompress(blob.as_buffer(), decompressed_size=size, codec="zstd")
+
+
+class _Paths:
+    """Ids of the words of one chunk, from the answers to its parts; a part without an answer is worked out here."""
+
+    def __init__(self, pieces: Pieces, answers: pa.Table):
+        self.pieces, self.index, sizes, flats = pieces, {}, [], []
+        for raw in _blobs(answers):
+            words, size, flat = _unpacked(raw)
+            self.index.update(zip(words, range(len(self.index), len(self.index) + len(words)), strict=True))
+            sizes.append(size)
+            flats.append(flat)
+        self._put(np.concatenate([*sizes, np.empty(0, np.int32)]), np.concatenate([*flats, np.empty(0, np.int32)]))
+        #: Of each known word its number, and of that the parts.
+        self.word: dict[str, int] = {}
+        self.part, self.parts = np.empty(0, np.int32), np.empty(0, np.int32)
+
+    def _put(self, size: np.ndarray, flat: np.ndarray) -> None:
+        """Edge codes to ids: characters that are spelled in bytes take several."""
+        odd = np.flatnonzero(flat < 0)
+        if len(odd):
+            spelled = [self.pieces.ids([c]) for c in flat[odd].tolist()]
+            spread = np.ones(len(flat), dtype=np.int64)
+            spread[odd] = [len(x) for x in spelled]
+            begin = np.concatenate(([0], np.cumsum(spread)))
+            ends = np.concatenate(([0], np.cumsum(size)))
+            size = np.diff(begin[ends])
+            flat = np.repeat(flat, spread)
+            at = np.repeat(begin[odd] - np.concatenate(([0], np.cumsum(spread[odd])[:-1])), spread[odd]) + np.arange(spread[odd].sum())
+            flat[at] = [i for x in spelled for i in x]
+        self.count, self.flat = size.astype(np.int64), flat.astype(np.int32)
+        self.first = np.cumsum(self.count) - self.count
+
+    def _learn(self, words: list[str]) -> None:
+        number, of_word, missing = [], [], []
+        for w in words:
+            parts = self.pieces.parts(w)
+            of_word.append(len(parts))
+            for p in parts:
+                k = self.index.get(p)
+                if k is None:
+                    k = self.index[p] = len(self.index)
+                    missing.append(self.pieces.ids(self.pieces.path(p)))
+                number.append(k)
+        if missing:
+            count = np.array([len(x) for x in missing], dtype=np.int64)
+            self.first = np.concatenate((self.first, len(self.flat) + np.cumsum(count) - count))
+            self.count = np.concatenate((self.count, count))
+            self.flat = np.concatenate((self.flat, np.array([i for x in missing for i in x], dtype=np.int32)))
+        self.part = np.concatenate((self.part, np.array(number, dtype=np.int32)))
+        self.parts = np.concatenate((self.parts, np.array(of_word, dtype=np.int32)))
+
+    @staticmethod
+    def _spread(first: np.ndarray, count: np.ndarray) -> np.ndarray:
+        """first, first + 1, ..., count of them, for each in turn."""
+        upto = np.cumsum(count)
+        return np.repeat(first - (upto - count), count) + np.arange(upto[-1] if len(upto) else 0)
+
+    def ids(self, texts: list) -> pa.Array:
+        word, number, ends, new = self.word, [], [0], []
+        for text in texts:
+            for u in units(text) if text else ():
+                k = word.get(u)
+                if k is None:
+                    k = word[u] = len(word)
+                    new.append(u)
+                number.append(k)
+            ends.append(len(number))
+        self._learn(new)
+        number = np.array(number, dtype=np.int64)
+        begin = np.cumsum(self.parts, dtype=np.int64) - self.parts
+        of_word = self.parts[number].astype(np.int64)
+        part = self.part[self._spread(begin[number], of_word)]
+        count = self.count[part]
+        ids = self.flat[self._spread(self.first[part], count)]
+        upto = np.concatenate(([0], np.cumsum(count)))[np.concatenate(([0], np.cumsum(of_word)))[ends]]
+        return pa.ListArray.from_arrays(pa.array(upto, pa.int32()), pa.array(ids, pa.int32()), mask=pa.array([t is None for t in texts], pa.bool_()))
 
 
 def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
     """``docs`` with ids."""
     pieces = Pieces(model_path)
-    rest = [c for c in docs.columns if c not in ("ids", "chunk")]
-    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    chunks = max(spark.sparkContext.defaultParallelism, -(-size // chunk_bytes))
-    keyed = docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int").alias("chunk"), *rest)
-    # Both sides of the meeting read the same shuffle of compressed documents.
-    dealt = keyed.mapInArrow(_pack, "chunk int, blob binary, size long").repartition(chunks, "chunk")
-    wanted = dealt.mapInArrow(_ask, "chunk int, number int, word string")
-    by_word = wanted.groupBy("word").agg(F.collect_list(F.struct("chunk", "number")).alias("asked"))
-    answers = best_paths(by_word, pieces).mapInArrow(_answer, "chunk int, blob binary, size long")
+    docs = docs.select(*[c for c in docs.columns if c.lower() != "ids"])
+    rest = docs.columns
     shared = spark.sparkContext.broadcast(pieces)
-    fields = [f for f in keyed.schema.fields if f.name != "chunk"]
+    size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())  # a table that Spark knows nothing of has 2**63
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(LATTICE_PARTITIONS, -(-size // LATTICE_BYTES)) if size < 1 << 60 else 1)
+    # Both sides read docs alike, so that their chunks are the same ones.
+    dealt = docs.mapInArrow(_pack(chunk_bytes), "chunk long, blob binary, size long")
+    asked = docs.mapInArrow(_ask(shared, chunk_bytes), "chunk long, word string").repartition(parts, "word")
+    # The filter keeps the chunk among the columns, so that one shuffle serves both the lattice and the join.
+    words = asked.groupBy("word").agg(F.min("chunk").alias("chunk")).filter("chunk >= 0").select("word")
+    paths = best_paths(words, pieces)
+    answers = asked.join(paths.hint("shuffle_hash"), "word").select("chunk", "word", "path").mapInArrow(_answer, "chunk long, blob binary, size long")
 
     def meet(left: pa.Table, right: pa.Table) -> pa.Table:
-        pieces, parts = shared.value, _unpacked(left)
-        if not parts:
-            return pa.table({f: [] for f in [*rest, "ids"]})
-        short, long = _words_of_chunk(parts)
-        words = {w: i for i, w in enumerate([*short, *long])}
-        number, size, flat = _answers(right)
-        begin = np.cumsum(size) - size
-        if (flat < 0).any():
-            # Edges that are spelled in bytes take several ids.
-            spelled = [pieces.ids([int(e)]) for e in flat]
-            spread = np.array([len(x) for x in spelled], dtype=np.int64)
-            size = np.add.reduceat(spread, begin) if len(begin) else size
-            flat = np.array([i for x in spelled for i in x], dtype=np.int32)
-            begin = np.cumsum(size) - size
-        first, count = np.zeros(len(words), dtype=np.int64), np.zeros(len(words), dtype=np.int64)
-        first[number], count[number] = begin, size
-        if long:
-            whole = [pieces.ids(pieces.path(w)) for w in long]
-            count[len(short) :] = [len(x) for x in whole]
-            first[len(short) :] = len(flat) + np.cumsum(count[len(short) :]) - count[len(short) :]
-            flat = np.concatenate((flat, np.array([i for x in whole for i in x], dtype=np.int32)))
-        tables = []
-        for part in parts:
-            which, ends, none = [], [0], []
-            for text in part.column("text").to_pylist():
-                none.append(text is None)
-                which += [words[u] for u in units(text)] if text else []
-                ends.append(len(which))
-            which = np.array(which, dtype=np.int64)
-            c = count[which]
-            upto = np.concatenate(([0], np.cumsum(c)))
-            at = np.repeat(first[which] - upto[:-1], c) + np.arange(upto[-1])
-            ids = pa.ListArray.from_arrays(pa.array(upto[ends], pa.int32()), pa.array(flat[at], pa.int32()), mask=pa.array(none, pa.bool_()))
-            tables.append(pa.Table.from_batches([part]).select(rest).append_column("ids", ids))
-        return pa.concat_tables(tables)
+        paths, tables = _Paths(shared.value, right), []
+        for raw in _blobs(left):
+            for part in pa.ipc.open_stream(raw):
+                tables.append(pa.Table.from_batches([part]).append_column("ids", paths.ids(part.column("text").to_pylist())))
+        return pa.concat_tables(tables) if tables else pa.table({f: [] for f in [*rest, "ids"]})
 
-    return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(meet, StructType([*fields, StructField("ids", ArrayType(IntegerType()))]))
+    return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(meet, StructType([*docs.schema.fields, StructField("ids", ArrayType(IntegerType()))]))
 
 
 def decode(docs: DataFrame, model_path: str) -> DataFrame:
     """``docs`` with decoded: the text of ids."""
     shared = docs.sparkSession.sparkContext.broadcast(Pieces(model_path))
-    from pyspark.sql.types import StringType
+    docs = docs.select(*[c for c in docs.columns if c.lower() != "decoded"])
 
     def run(batches):
         for batch in batches:

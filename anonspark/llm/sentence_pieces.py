@@ -29,7 +29,7 @@ from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, S
 WORD = 127
 UNITS = re.compile(r" *[^ \n▁]+|\n|▁| +")
 #: Text bytes at which a chunk is closed; its documents meet their paths in one task. A longer document is a chunk of its own.
-CHUNK_BYTES = 32_000_000
+CHUNK_BYTES = 24_000_000
 #: Text bytes that are compressed together, and rows of answers.
 BLOB_BYTES, ANSWER_ROWS = 4_000_000, 200_000
 #: Input bytes for each partition of the lattice, and partitions at most.
@@ -370,7 +370,10 @@ def decode(docs: DataFrame, model_path: str) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            texts = [None if x is None else shared.value.decode(x) for x in batch.column("ids").to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string())], names=[*batch.schema.names, "decoded"])
+            # A few rows at a time, as ids are far larger as Python numbers.
+            for k in range(0, batch.num_rows, 64):
+                part = batch.slice(k, 64)
+                texts = [None if x is None else shared.value.decode(x) for x in part.column("ids").to_pylist()]
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], names=[*part.schema.names, "decoded"])
 
     return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("decoded", StringType())]))

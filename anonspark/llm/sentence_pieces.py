@@ -29,9 +29,9 @@ from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, S
 WORD = 127
 UNITS = re.compile(r" *[^ \n▁]+|\n|▁| +")
 #: Text bytes at which a chunk is closed; its documents meet their paths in one task. A longer document is a chunk of its own.
-CHUNK_BYTES = 24_000_000
+CHUNK_BYTES = 10_000_000
 #: Text bytes that are compressed together, and rows of answers.
-BLOB_BYTES, ANSWER_ROWS = 4_000_000, 200_000
+BLOB_BYTES, ANSWER_ROWS = 2_000_000, 100_000
 #: Input bytes for each partition of the lattice, and partitions at most.
 LATTICE_BYTES, LATTICE_PARTITIONS = 8_000_000, 50_000
 #: Pieces that may be broadcast as the lattice's join table.
@@ -208,6 +208,8 @@ def _ask(shared, chunk_bytes: int):
                     words.update(units(text))
         if words:
             yield from asked(last, words)
+        del words
+        pa.default_memory_pool().release_unused()
 
     return run
 
@@ -358,6 +360,8 @@ def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: i
         for raw in _blobs(left):
             for part in pa.ipc.open_stream(raw):
                 tables.append(pa.Table.from_batches([part]).append_column("ids", paths.ids(part.column("text").to_pylist())))
+        del paths
+        pa.default_memory_pool().release_unused()
         return pa.concat_tables(tables) if tables else pa.table({f: [] for f in [*rest, "ids"]})
 
     return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(meet, StructType([*docs.schema.fields, StructField("ids", ArrayType(IntegerType()))]))

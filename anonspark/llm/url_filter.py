@@ -1,16 +1,21 @@
 """URL filtering: host and path rules, and gradient-boosted trees on lexical features where no rule fits.
 
-The trees are trained from labelled URLs: without labels of their own, those on which a rule has decided. Host, path and
-rule are built-in expressions; features and trees run on Arrow batches.
+The trees are trained from labelled URLs: without labels of their own, those on which a rule has decided. Shares of blocked
+URLs by host suffix and by first path segment are features; a labelled URL takes them from hosts of other folds, and of some
+URLs the suffix is hidden, so that the trees also learn to judge suffixes that have no label. A last fold of hosts takes no
+part in the trees and sets the threshold of the verdict. Host, path and rule are built-in expressions; features and trees run
+on Arrow batches.
 
 Defined results: a null url or one without ``://`` has an empty host and path, fits no rule and is judged by the trees;
 without any labelled URL, or with one class only, the trees' verdict is that class, ``allow`` if there is none; rows are
-returned one for one.
+returned one for one; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import math
+import re
+import zlib
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -26,7 +31,9 @@ MAX_RULES = 500
 SAMPLE_URLS = 20_000
 TREES, DEPTH, RATE, BINS, LEAF = 40, 4, 0.2, 32, 10
 #: Numbers that describe a URL.
-FEATURES = 16
+FEATURES = 18
+#: Folds of hosts, of which one sets the threshold; one labelled URL in so many has its suffix hidden; weight of the prior in a share.
+FOLDS, HIDDEN, PRIOR_WEIGHT = 4, 3, 10
 
 
 def split_url(df: DataFrame, url: str = "url") -> DataFrame:
@@ -62,7 +69,36 @@ def suffix_of(host: str) -> str:
     return host.rsplit(".", 1)[-1]
 
 
-def features(url: str | None, host: str, path: str, suffixes: dict[str, float], prior: float) -> list[float]:
+def segment_of(path: str) -> str:
+    """The first path segment, digits as one 0 each run."""
+    return re.sub("[0-9]+", "0", path[1:].split("/", 1)[0])
+
+
+def hash_of(text: str) -> int:
+    return zlib.crc32(text.encode())
+
+
+class Shares:
+    """Share of blocked among labelled URLs by suffix and by first path segment, drawn towards the share of all."""
+
+    def __init__(self, rows: list[tuple[str, str, float]]):
+        self.prior = sum(y for _, _, y in rows) / len(rows) if rows else 0.0
+        self.of: list[dict[str, tuple[float, float]]] = [{}, {}]
+        for host, path, y in rows:
+            for seen, key in zip(self.of, (suffix_of(host), segment_of(path)), strict=True):
+                b, n = seen.get(key, (0.0, 0.0))
+                seen[key] = (b + y, n + 1)
+
+    def _share(self, which: int, key: str) -> tuple[float, float]:
+        b, n = self.of[which].get(key, (0.0, 0.0))
+        return (b + PRIOR_WEIGHT * self.prior) / (n + PRIOR_WEIGHT), float(n > 0)
+
+    def row(self, host: str, path: str, hidden: bool = False) -> list[float]:
+        suffix, seen = (self.prior, 0.0) if hidden else self._share(0, suffix_of(host))
+        return [suffix, seen, self._share(1, segment_of(path))[0]]
+
+
+def features(url: str | None, host: str, path: str, shares: list[float]) -> list[float]:
     """Length, depth, digit ratio, entropy, parameter counts and suffix statistics of one URL."""
     url = url or ""
     query = url.split("?", 1)[1].split("#", 1)[0] if "?" in url else ""
@@ -83,7 +119,7 @@ def features(url: str | None, host: str, path: str, suffixes: dict[str, float],
         float(url.startswith("https:")),
         max(map(len, parts), default=0),
         len(parts[0]) if parts else 0,
-        suffixes.get(suffix_of(host), prior),
+        *shares,
     ]
 
 
@@ -160,27 +196,46 @@ class Boosted:
 @dataclass
 class UrlModel:
     trees: Boosted
-    suffixes: dict
-    prior: float
+    shares: Shares
+    threshold: float = 0.5
 
     def scores(self, urls, hosts, paths) -> np.ndarray:
-        rows = [features(u, h, p, self.suffixes, self.prior) for u, h, p in zip(urls, hosts, paths, strict=True)]
+        rows = [features(u, h, p, self.shares.row(h, p)) for u, h, p in zip(urls, hosts, paths, strict=True)]
         return self.trees.predict(np.array(rows, dtype=float).reshape(len(rows), FEATURES))
 
 
+def _threshold(p: np.ndarray, y: np.ndarray) -> float:
+    """The cut of the highest mean of both classes' accuracies; 0.5 where a class is missing."""
+    if not 0 < y.sum() < len(y):
+        return 0.5
+    cuts = np.unique(np.concatenate(([0.5], p)))
+    right = [((p >= c)[y == 1].mean() + (p < c)[y == 0].mean(), -abs(c - 0.5)) for c in cuts]
+    return float(cuts[max(range(len(cuts)), key=right.__getitem__)])
+
+
+def fit(rows: list[tuple[str | None, str, str, float]]) -> UrlModel:
+    """From (url, host, path, 1 for block)."""
+    fold = [hash_of(h) % FOLDS for _, h, _, _ in rows]
+    fitted = [i for i in range(len(rows)) if fold[i]] or list(range(len(rows)))
+    if len({rows[i][3] for i in fitted}) < 2:
+        fitted = list(range(len(rows)))
+    by_fold = {f: Shares([rows[i][1:] for i in fitted if fold[i] != f]) for f in {fold[i] for i in fitted}}
+    x = [features(*rows[i][:3], by_fold[fold[i]].row(rows[i][1], rows[i][2], hash_of(f"hide {rows[i][0]}") % HIDDEN == 0)) for i in fitted]
+    y = np.array([rows[i][3] for i in fitted], dtype=float)
+    model = UrlModel(Boosted().fit(np.array(x, dtype=float).reshape(len(x), FEATURES), y), Shares([rows[i][1:] for i in fitted]))
+    if rest := sorted(set(range(len(rows))) - set(fitted)):
+        model.threshold = _threshold(model.scores(*zip(*[rows[i][:3] for i in rest], strict=True)), np.array([rows[i][3] for i in rest]))
+    return model
+
+
 def train(labelled: DataFrame, limit: int = SAMPLE_URLS) -> UrlModel:
     """From rows (url, host, path, verdict)."""
-    rows = labelled.orderBy(F.xxhash64("url"), "url").limit(limit).select("url", "host", "path", "verdict").collect()
-    y = np.array([r.verdict == "block" for r in rows], dtype=float)
-    prior = float(y.mean()) if len(y) else 0.0
-    seen: dict[str, list[float]] = {}
-    for r, v in zip(rows, y, strict=True):
-        s = seen.setdefault(suffix_of(r.host), [0.0, 0.0])
-        s[0] += v
-        s[1] += 1
-    suffixes = {k: (b + 10 * prior) / (n + 10) for k, (b, n) in seen.items()}
-    x = np.array([features(r.url, r.host, r.path, suffixes, prior) for r in rows], dtype=float).reshape(len(rows), FEATURES)
-    return UrlModel(Boosted().fit(x, y), suffixes, prior)
+    labelled = labelled.select("url", "host", "path", "verdict")
+    share = 1.2 * limit / max(1, labelled.count())
+    if share < 1:  # few rows before any sort
+        labelled = labelled.filter(F.pmod(F.xxhash64(F.lit("sample"), "url"), F.lit(1 << 30)) < int(share * (1 << 30)))
+    rows = labelled.orderBy(F.xxhash64("url"), "url").limit(limit).collect()
+    return fit([(r.url, r.host, r.path, float(r.verdict == "block")) for r in rows])
 
 
 def judge(spark: SparkSession, pages: DataFrame, rules=RULES) -> DataFrame:
@@ -197,7 +252,7 @@ def judge(spark: SparkSession, pages: DataFrame, rules=RULES) -> DataFrame:
             scores = model.value.scores(*(part.column(c).to_pylist() for c in ("url", "host", "path"))) if open_ else []
             p = [None] * len(ruled)
             for i, s in zip(open_, scores, strict=True):
-                p[i], ruled[i] = float(s), "block" if s >= 0.5 else "allow"
+                p[i], ruled[i] = float(s), "block" if s >= model.value.threshold else "allow"
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("page_id", "host", "path", "rule")), pa.array(ruled, pa.string()), pa.array(p, pa.float64())], names=["page_id", "host", "path", "rule", "verdict", "p_block"])
 
     return known.mapInArrow(run, "page_id long, host string, path string, rule string, verdict string, p_block double")

@@ -5,8 +5,9 @@ occurs first, by (doc_id, position); the lines that its later occurrences cover
 stretch. Within one document a later occurrence doesn't take lines of the first one that it overlaps.
 
 Defined results: null text stays null; texts of fewer than three lines have no window and stay as they are; a text all
-of whose lines go is empty; of rows that repeat a doc_id and a text, one counts as the first; rows of a null doc_id come
-after all others; other columns are kept, n_chars is counted anew if there is one.
+of whose lines go is empty; of rows that repeat a doc_id and a text one counts as the first, and the windows of the others
+are all later occurrences; rows of a null doc_id come after all others; other columns are kept, whatever their names, but for
+n_lines and n_removed, which are replaced; n_chars is counted anew if there is one.
 """
 
 from __future__ import annotations
@@ -47,18 +48,20 @@ def removed_lines(docs: DataFrame, size: int = LINES) -> DataFrame:
 
 def dedup_lines(docs: DataFrame, size: int = LINES) -> DataFrame:
     """``docs`` with a new text, and n_lines and n_removed."""
-    keyed = docs.withColumn("row_key", F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("tie")))
-    gone = removed_lines(keyed.select("row_key", "text"), size)
+    names = [c for c in docs.columns if c.lower() not in ("n_lines", "n_removed")]
+    key = F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("tie"))
+    # The caller's columns travel in one, so that no name of theirs meets one of these. A row's number is its place in its partition.
+    keyed = docs.select(key.alias("row_key"), F.monotonically_increasing_id().alias("number"), F.struct(*names).alias("doc"))
+    gone = removed_lines(keyed.select("row_key", F.col("doc.text").alias("text")), size)
+    repeated = keyed.select("row_key", "number").groupBy("row_key").agg(F.min("number").alias("kept"), F.count("*").alias("n")).filter("n > 1").drop("n")
+    gone = gone.join(repeated, "row_key", "full")
     # The lines are split below the join, where they are evaluated once and not once for each line.
-    joined = keyed.withColumn("_lines", F.split("text", "\n", -1)).drop("text").join(gone, "row_key", "left")
-    stay = F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), F.coalesce("lines", F.expr("array()").cast("array<int>")))
-    out = joined.withColumns(
-        {
-            "text": F.array_join(F.when(F.col("lines").isNull(), F.col("_lines")).otherwise(F.transform(stay, lambda i: F.get("_lines", i))), "\n"),
-            "n_lines": F.greatest(F.size("_lines"), F.lit(0)).cast("long"),
-            "n_removed": F.greatest(F.size("lines"), F.lit(0)).cast("long"),
-        }
-    )
-    if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.length("text").cast("long"))
-    return out.select(*[c for c in docs.columns if c not in ("n_lines", "n_removed")], "n_lines", "n_removed")
+    joined = keyed.withColumn("split", F.split("doc.text", "\n", -1)).join(gone, "row_key", "left")
+    every = F.sequence(F.lit(0), F.size("split") - 1)
+    again = (F.col("number") != F.col("kept")) & (F.size("split") >= size)
+    out = joined.withColumn("lines", F.when(again, every).otherwise(F.col("lines")))
+    stay = F.array_except(every, F.coalesce("lines", F.expr("array()").cast("array<int>")))
+    text = F.array_join(F.when(F.col("lines").isNull(), F.col("split")).otherwise(F.transform(stay, lambda i: F.get("split", i))), "\n")
+    out = out.select("doc", text.alias("text"), F.greatest(F.size("split"), F.lit(0)).cast("long").alias("n_lines"), F.greatest(F.size("lines"), F.lit(0)).cast("long").alias("n_removed"))
+    new = {"text": F.col("text"), "n_chars": F.length("text").cast("long")}
+    return out.select(*[new.get(c.lower(), F.col("doc")[c]).alias(c) for c in names], "n_lines", "n_removed")

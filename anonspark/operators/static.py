@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from anonspark.functions.hashing import block_uniforms, order_key
 from anonspark.functions.packed import squared_distance
+from anonspark.functions.shared import set_checkpoint_dir
 from anonspark.operators import kernels
 from anonspark.plans import blocks
 
@@ -100,8 +101,12 @@ def located(points: DataFrame, k: int, mode: str, block_rows: int, seed, tree: b
         return points.withColumn("cell", F.lit(""))
     if mode != "blocked":
         raise ValueError(f"no mode {mode}")
-    tree = tree or blocks.fit_tree(points, points.count(), block_rows, seed=seed)
-    return blocks.safe_cells(blocks.assign(points, tree), k)
+    rows = points.count()
+    at = blocks.assign(points, tree or blocks.fit_tree(points, rows, block_rows, seed=seed))
+    if rows > blocks.MAX_LEAVES * block_rows:  # more than a tree's cells hold
+        set_checkpoint_dir(points.sparkSession)
+        at = blocks.slabs(at, len(points.select("vec").first()[0]), 4 * block_rows)
+    return blocks.safe_cells(at, k)
 
 
 def form_groups(
@@ -114,7 +119,8 @@ def form_groups(
     if mode == "exact" and (most := points.groupBy("label").count().agg(F.max("count")).first()[0] or 0) > EXACT_ROWS:
         raise ValueError(f"a class has {most} rows; exact mode takes {EXACT_ROWS} in a task, use blocked")
     if k == 1 and mode == "exact" and emit == "synthetic":
-        return points.select(F.col("id").cast("string").alias("group_id"), F.lit(1).cast("long").alias("ord"), "label", "vec")
+        name = F.sha2(F.concat_ws(":", F.lit(secret), F.lit("alone"), F.col("id").cast("string")), 256)  # no key of a record is told
+        return points.select(name.alias("group_id"), F.lit(1).cast("long").alias("ord"), "label", "vec")
     at = located(points, k, mode, block_rows, seed, tree).select("id", "vec", "label", "cell")
     id_type = dict(points.dtypes)["id"]
     shape = {
@@ -133,13 +139,10 @@ def first_group(points: DataFrame, k: int, seed: int | str = 0) -> DataFrame:
     return near.orderBy("other", "dist", "id").limit(k).select("id", "vec", "dist")
 
 
-def rounds(points: DataFrame, k: int, seed: int | str = 0, seeds: int = 64, folder: str | None = None) -> DataFrame:
+def rounds(points: DataFrame, k: int, seed: int | str = 0, seeds: int = 64) -> DataFrame:
     """id, group_id, vec of all groups by rounds of conflict-free seeds. ``seeds`` bounds the broadcast of a round."""
     spark = points.sparkSession
-    if folder is None and spark.conf.get("spark.checkpoint.dir", None) is None and spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        import tempfile
-
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="anonspark-"))
+    set_checkpoint_dir(spark)
     live, done, r = points.select("id", "vec").checkpoint(), None, 0
     while True:
         n = live.count()

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from anonspark.functions.features import FeatureSpec, fit_scaler, points
 from anonspark.functions.hashing import is_test
 from anonspark.operators import baselines, classwise, dynamic, generalize, metrics, moments, nearest, noise, spectral, static, synth
-from anonspark.plans import blocks, pipeline, workloads
+from anonspark.plans import blocks, figures, pipeline, workloads
 from anonspark.registry.base import entries, query, rounded, uniform_sql
 from anonspark.sources import tables
 from anonspark.streaming import maintain
@@ -607,6 +607,48 @@ def generalize_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- the experiments ---------------------------------------------------------------------------------------------------
 
 
+def _figure(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    return figures.grid(spark, sf_dir, name)
+
+
+@query()
+def figure_high_dimensional(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """64 attributes, two classes: ten group sizes, three seeds, 1 and 5 neighbours, static, dynamic and the printed split."""
+    return _figure("w1_embeddings", spark, sf_dir)
+
+
+@query()
+def figure_sixteen_dimensional(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _figure("w1_embeddings16", spark, sf_dir)
+
+
+@query()
+def figure_multi_class(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _figure("w2_language", spark, sf_dir)
+
+
+@query()
+def figure_two_class(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _figure("w3_quality", spark, sf_dir)
+
+
+@query()
+def figure_rare_class(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _figure("w3_toxic", spark, sf_dir)
+
+
+@query()
+def figure_regression(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _figure("w4_orders", spark, sf_dir)
+
+
+@query(_NEAR + ", a AS (SELECT round(avg((label = truth)::INTEGER), 8) AS accuracy FROM nn WHERE rank = 1) SELECT method, accuracy FROM a, (VALUES ('original'), ('static')) AS m(method)")
+def figure_start(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Where the curves begin: static groups of one record classify as the records do."""
+    found = figures.grid(spark, sf_dir, "w3_quality", (1,), ("original", "static"), (0,), (1,)).filter("measure = 'accuracy'")
+    return found.select("method", F.round("value", 8).alias("accuracy"))
+
+
 @query()
 def accuracy_sweep_static(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.sweep(spark, sf_dir, ("w3_quality", "w4_orders"), (1, 10, 25), ("original", "static"))

@@ -47,8 +47,7 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_sentence_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, n_pieces, ids, and whether decoding gives the text back."""
-    path = tokenizer_file("piece_bpe_32k.model")
-    found = sentence_pieces.decode(sentence_pieces.encode(spark, _table(spark, sf_dir, "documents").select("doc_id", "text"), path), path)
+    found = sentence_pieces.encode(spark, _table(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_file("piece_bpe_32k.model"), round_trip=True)
     return found.select("doc_id", F.size("ids").cast("long").alias("n_pieces"), "ids", F.expr("decoded <=> text").alias("exact"))
 
 

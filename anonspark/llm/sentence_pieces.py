@@ -17,6 +17,7 @@ but for one of the name of the column that is added (``ids``, ``decoded``), whic
 from __future__ import annotations
 
 import re
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -29,11 +30,13 @@ from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, S
 WORD = 127
 UNITS = re.compile(r" *[^ \n▁]+|\n|▁| +")
 #: Text bytes at which a chunk is closed; its documents meet their paths in one task. A longer document is a chunk of its own.
-CHUNK_BYTES = 10_000_000
+CHUNK_BYTES = 16_000_000
 #: Text bytes that are compressed together, and rows of answers.
 BLOB_BYTES, ANSWER_ROWS = 2_000_000, 100_000
 #: Input bytes for each partition of the lattice, and partitions at most.
 LATTICE_BYTES, LATTICE_PARTITIONS = 8_000_000, 50_000
+#: Characters below this have a table of their pairs.
+LOW = 1024
 #: Pieces that may be broadcast as the lattice's join table.
 MAX_PIECES = 1_000_000
 
@@ -61,8 +64,13 @@ class Pieces:
             self.longest_by_first[p[0]] = max(len(p), self.longest_by_first.get(p[0], 1))
             if "▁" in p.lstrip("▁") or ("\n" in p and p != "\n") or " " in p:
                 raise ValueError(f"piece {p!r} goes on after a word's end or holds a space")
-        #: Pairs of characters that some piece holds side by side.
-        self.pairs = {p[i - 1 : i + 1].replace("▁", " ") for p in self.best_of for i in range(1, len(p))}
+        # Pairs of characters that some piece holds side by side: a table of the low ones, and the others in order.
+        pairs = {p[i - 1 : i + 1].replace("▁", " ") for p in self.best_of for i in range(1, len(p))}
+        self.low = np.zeros((LOW, LOW), dtype=bool)
+        for a, b in pairs:
+            if ord(a) < LOW and ord(b) < LOW:
+                self.low[ord(a), ord(b)] = True
+        self.high = np.array(sorted(ord(a) << 32 | ord(b) for a, b in pairs if max(a, b) >= chr(LOW)), dtype=np.int64)
         self.of_id = [p.replace("▁", " ").encode() for p in self.names]
         for b, i in self.bytes.items():
             self.of_id[i] = bytes([b])
@@ -78,11 +86,21 @@ class Pieces:
                 by_start.setdefault(p[:3], {1, 2}).add(len(p))
         return spark.createDataFrame([(s, sorted(n)) for s, n in by_start.items()], "head string, sizes array<int>")
 
-    def parts(self, word: str) -> list[str]:
-        """The word cut where no piece crosses."""
-        pairs = self.pairs
-        cuts = [i for i in range(1, len(word)) if word[i - 1 : i + 1] not in pairs]
-        return [word[a:b] for a, b in zip([0, *cuts], [*cuts, len(word)], strict=True)] if cuts else [word]
+    def parts(self, words: list[str]) -> tuple[list[str], np.ndarray]:
+        """All words cut where no piece crosses: the parts in turn, and how many each word has, none if it is empty."""
+        text = "".join(words)
+        if not text:
+            return [], np.zeros(len(words), dtype=np.int64)
+        code = np.frombuffer(text.encode("utf-32-le"), dtype="<u4").astype(np.int64)
+        a, b = code[:-1], code[1:]
+        cut = ~self.low[np.minimum(a, LOW - 1), np.minimum(b, LOW - 1)]
+        odd = np.flatnonzero((a >= LOW) | (b >= LOW))
+        cut[odd] = ~np.isin(a[odd] << 32 | b[odd], self.high)
+        ends = np.cumsum(np.fromiter(map(len, words), dtype=np.int64, count=len(words)))
+        cut[ends[(ends > 0) & (ends < len(text))] - 1] = True
+        at = np.concatenate((np.flatnonzero(cut) + 1, [len(text)]))
+        upto = at.tolist()
+        return [text[x:y] for x, y in zip([0, *upto], upto, strict=False)], np.diff(np.searchsorted(at, ends, side="right"), prepend=0)
 
     def path(self, word: str) -> list[int]:
         """Edge codes of the best path, as :func:`best_paths` finds it."""
@@ -113,7 +131,7 @@ class Pieces:
     def decode(self, ids) -> str:
         """The text of the ids of a whole document."""
         of_id = self.of_id
-        return b"".join([of_id[i] for i in ids]).decode()[1:]
+        return b"".join(map(of_id.__getitem__, ids)).decode()[1:]
 
 
 def units(text: str) -> list[str]:
@@ -121,6 +139,23 @@ def units(text: str) -> list[str]:
     return UNITS.findall(" " + text) if text else []
 
 
+def units_of(texts: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """(distinct words, one of them empty perhaps, the number of each word of all texts in turn, where each text's words end). Texts
+    are cut before each space and around each line end, by Arrow, where that gives their words."""
+    texts = pc.fill_null(texts, "")
+    cut = next(c for c in map(chr, range(0x110000)) if not pc.any(pc.match_substring(texts, c), min_count=0).as_py())
+    joined = pc.binary_join_element_wise(pa.scalar(" "), texts, "")
+    for mark, apart in ((" ", cut + " "), ("\n", cut + "\n" + cut)):
+        joined = pc.replace_substring(joined, mark, apart)
+    joined = pc.if_else(pc.equal(texts, ""), "", joined)
+    odd = pc.or_(pc.starts_with(texts, " "), pc.or_(pc.match_substring(texts, "  "), pc.match_substring(texts, "▁")))
+    if pc.any(odd, min_count=0).as_py():
+        joined = pc.replace_with_mask(joined, odd, pa.array([cut.join(units(t)) for t in texts.filter(odd).to_pylist()], joined.type))
+    lists = pc.split_pattern(joined, cut)
+    coded = lists.flatten().dictionary_encode()
+    return coded.dictionary.to_numpy(zero_copy_only=False).tolist(), coded.indices.to_numpy(), np.cumsum(pc.list_value_length(lists).to_numpy(), dtype=np.int64)
+
+
 def best_paths(words: DataFrame, pieces: Pieces) -> DataFrame:
     """word, path (array of edge codes) of each of the distinct words, which have at most WORD characters."""
     spark = words.sparkSession
@@ -189,8 +224,8 @@ def _ask(shared, chunk_bytes: int):
     """(chunk, word) of each distinct part of a chunk that goes through the lattice."""
 
     def asked(chunk, words):
-        seen = {p for w in words for p in shared.value.parts(w)}
-        part = pa.array(sorted(p for p in seen if len(p) <= WORD), pa.string())
+        words.discard("")
+        part = pa.array(sorted(p for p in set(shared.value.parts(list(words))[0]) if len(p) <= WORD), pa.string())
         for k in range(0, len(part), 50_000):
             rows = part[k : k + 50_000]
             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(rows), chunk), pa.int64()), rows], names=["chunk", "word"])
@@ -203,9 +238,7 @@ def _ask(shared, chunk_bytes: int):
                 yield from asked(last, words)
                 words = set()
             last = chunk
-            for text in part.column("text").to_pylist():
-                if text:
-                    words.update(units(text))
+            words.update(units_of(part.column("text"))[0])
         if words:
             yield from asked(last, words)
         del words
@@ -237,7 +270,7 @@ def _answer(batches):
         chunks, blobs, sizes = [], [], []
         for a, b in zip(cuts.tolist(), [*cuts[1:].tolist(), len(chunk)], strict=True):
             part = table.slice(a, b - a)
-            words = "".join(part.column("word").to_pylist()).encode()
+            words = "".join(part.column("word").to_numpy().tolist()).encode()
             long, path = pc.utf8_length(part.column("word")).to_numpy(), pc.list_value_length(part.column("path")).to_numpy()
             flat = pc.list_flatten(part.column("path")).to_numpy()
             raw = np.array([len(long), len(flat)], dtype="<i8").tobytes() + _planes(long, path, flat) + words
@@ -294,23 +327,18 @@ class _Paths:
         self.first = np.cumsum(self.count) - self.count
 
     def _learn(self, words: list[str]) -> None:
-        number, of_word, missing = [], [], []
-        for w in words:
-            parts = self.pieces.parts(w)
-            of_word.append(len(parts))
-            for p in parts:
-                k = self.index.get(p)
-                if k is None:
-                    k = self.index[p] = len(self.index)
-                    missing.append(self.pieces.ids(self.pieces.path(p)))
-                number.append(k)
+        parts, of_word = self.pieces.parts(words)
+        missing = [p for p in dict.fromkeys(parts) if p not in self.index]
         if missing:
-            count = np.array([len(x) for x in missing], dtype=np.int64)
+            self.index.update(zip(missing, range(len(self.index), len(self.index) + len(missing)), strict=True))
+            found = [self.pieces.ids(self.pieces.path(p)) for p in missing]
+            count = np.array([len(x) for x in found], dtype=np.int64)
             self.first = np.concatenate((self.first, len(self.flat) + np.cumsum(count) - count))
             self.count = np.concatenate((self.count, count))
-            self.flat = np.concatenate((self.flat, np.array([i for x in missing for i in x], dtype=np.int32)))
-        self.part = np.concatenate((self.part, np.array(number, dtype=np.int32)))
-        self.parts = np.concatenate((self.parts, np.array(of_word, dtype=np.int32)))
+            self.flat = np.concatenate((self.flat, np.array([i for x in found for i in x], dtype=np.int32)))
+        number = np.fromiter(map(self.index.__getitem__, parts), dtype=np.int32, count=len(parts))
+        self.part = np.concatenate((self.part, number))
+        self.parts = np.concatenate((self.parts, of_word.astype(np.int32)))
 
     @staticmethod
     def _spread(first: np.ndarray, count: np.ndarray) -> np.ndarray:
@@ -318,31 +346,26 @@ class _Paths:
         upto = np.cumsum(count)
         return np.repeat(first - (upto - count), count) + np.arange(upto[-1] if len(upto) else 0)
 
-    def ids(self, texts: list) -> pa.Array:
-        word, number, ends, new = self.word, [], [0], []
-        for text in texts:
-            for u in units(text) if text else ():
-                k = word.get(u)
-                if k is None:
-                    k = word[u] = len(word)
-                    new.append(u)
-                number.append(k)
-            ends.append(len(number))
+    def ids(self, texts: pa.Array) -> pa.Array:
+        word, (known, number, ends) = self.word, units_of(texts)
+        new = [u for u in known if u not in word]
+        word.update(zip(new, range(len(word), len(word) + len(new)), strict=True))
         self._learn(new)
-        number = np.array(number, dtype=np.int64)
+        number = np.fromiter(map(word.__getitem__, known), dtype=np.int64, count=len(known))[number]
+        ends = np.concatenate(([0], ends))
         begin = np.cumsum(self.parts, dtype=np.int64) - self.parts
         of_word = self.parts[number].astype(np.int64)
         part = self.part[self._spread(begin[number], of_word)]
         count = self.count[part]
         ids = self.flat[self._spread(self.first[part], count)]
         upto = np.concatenate(([0], np.cumsum(count)))[np.concatenate(([0], np.cumsum(of_word)))[ends]]
-        return pa.ListArray.from_arrays(pa.array(upto, pa.int32()), pa.array(ids, pa.int32()), mask=pa.array([t is None for t in texts], pa.bool_()))
+        return pa.ListArray.from_arrays(pa.array(upto, pa.int32()), pa.array(ids, pa.int32()), mask=pc.is_null(texts))
 
 
-def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
-    """``docs`` with ids."""
-    pieces = Pieces(model_path)
-    docs = docs.select(*[c for c in docs.columns if c.lower() != "ids"])
+def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: int = CHUNK_BYTES, round_trip: bool = False) -> DataFrame:
+    """``docs`` with ids, and with ``round_trip`` also decoded, the text of the ids, in the same pass."""
+    pieces, added = Pieces(model_path), ["ids", "decoded"] if round_trip else ["ids"]
+    docs = docs.select(*[c for c in docs.columns if c.lower() not in added])
     rest = docs.columns
     shared = spark.sparkContext.broadcast(pieces)
     size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())  # a table that Spark knows nothing of has 2**63
@@ -359,12 +382,22 @@ def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: i
         paths, tables = _Paths(shared.value, right), []
         for raw in _blobs(left):
             for part in pa.ipc.open_stream(raw):
-                tables.append(pa.Table.from_batches([part]).append_column("ids", paths.ids(part.column("text").to_pylist())))
+                ids = paths.ids(part.column("text"))
+                tables.append(pa.Table.from_batches([part]).append_column("ids", ids))
+                if round_trip:
+                    tables[-1] = tables[-1].append_column("decoded", _decoded(shared.value, ids))
         del paths
         pa.default_memory_pool().release_unused()
-        return pa.concat_tables(tables) if tables else pa.table({f: [] for f in [*rest, "ids"]})
+        return pa.concat_tables(tables) if tables else pa.table({f: [] for f in [*rest, *added]})
+
+    more = [StructField("ids", ArrayType(IntegerType())), StructField("decoded", StringType())][: len(added)]
+    return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(meet, StructType([*docs.schema.fields, *more]))
+
 
-    return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(meet, StructType([*docs.schema.fields, StructField("ids", ArrayType(IntegerType()))]))
+def _decoded(pieces: Pieces, ids: pa.Array) -> pa.Array:
+    """Texts; of one row at a time the ids are Python numbers, which are far larger."""
+    flat, ends, none = ids.values.to_numpy(zero_copy_only=False), ids.offsets.to_numpy().tolist(), ids.is_null().to_pylist()
+    return pa.array([None if n else pieces.decode(flat[a:b].tolist()) for a, b, n in zip(ends, ends[1:], none, strict=False)], pa.string())
 
 
 def decode(docs: DataFrame, model_path: str) -> DataFrame:
@@ -374,10 +407,6 @@ def decode(docs: DataFrame, model_path: str) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            # A few rows at a time, as ids are far larger as Python numbers.
-            for k in range(0, batch.num_rows, 64):
-                part = batch.slice(k, 64)
-                texts = [None if x is None else shared.value.decode(x) for x in part.column("ids").to_pylist()]
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], names=[*part.schema.names, "decoded"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, _decoded(shared.value, batch.column("ids"))], names=[*batch.schema.names, "decoded"])
 
     return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("decoded", StringType())]))

@@ -22,13 +22,16 @@ SLICE_BYTES = 1 << 17
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir``; a temporary one is set only where the session has none."""
+    """The folder all executors share: ``spark.checkpoint.dir``. A temporary one is set only where the session has none and runs in
+    one process; on a cluster that is an error, as executors don't see each other's folders."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if folder:
         return folder.rstrip("/")
     current = spark.sparkContext._jsc.sc().getCheckpointDir()
     if current.isDefined():
         return current.get().rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise ValueError("spark.checkpoint.dir is not set; it has to be a folder that all executors share")
     folder = tempfile.mkdtemp(prefix="anonspark-")
     spark.sparkContext.setCheckpointDir(folder)
     return spark.sparkContext._jsc.sc().getCheckpointDir().get().rstrip("/")

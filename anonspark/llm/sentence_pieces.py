@@ -30,7 +30,7 @@ from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, S
 WORD = 127
 UNITS = re.compile(r" *[^ \n▁]+|\n|▁| +")
 #: Text bytes at which a chunk is closed; its documents meet their paths in one task. A longer document is a chunk of its own.
-CHUNK_BYTES = 16_000_000
+CHUNK_BYTES = 14_000_000
 #: Text bytes that are compressed together, and rows of answers.
 BLOB_BYTES, ANSWER_ROWS = 2_000_000, 100_000
 #: Input bytes for each partition of the lattice, and partitions at most.

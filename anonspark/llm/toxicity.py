@@ -2,7 +2,8 @@
 
 Confirmed toxic texts are the positives; other texts of the training side, whatever their label, are unlabelled. Byte
 n-grams that are far commoner in positives than in unlabelled texts are the features (presence in the whole text), and a
-logistic model is fitted in numpy to the class-prior-corrected risk, whose negative part is not let below zero.
+logistic model is fitted in numpy to the class-prior-corrected risk, whose negative part is not let below zero. Where the model
+finds far more unlabelled texts toxic than the class prior has, as it does with few positives, its bias is lowered to that share.
 
 Defined results: null and empty text have no feature and get the bias's score; without any positive or unlabelled text
 every score is 0; rows are returned one for one.
@@ -114,6 +115,15 @@ def nn_pu_fit(x: np.ndarray, positive: np.ndarray, prior: float, epochs: int = E
     return w, float(b)
 
 
+def excess(f: np.ndarray, prior: float) -> float:
+    """How far the decision values of unlabelled texts are too high: 0 if the share above zero is the prior's, within three standard
+    deviations of such a share."""
+    if (f >= 0).mean() <= prior + 3 * math.sqrt(prior * (1 - prior) / len(f)):
+        return 0.0
+    high, m = np.sort(f)[::-1], max(1, round(prior * len(f)))
+    return float(high[m - 1] + high[min(m, len(f) - 1)]) / 2
+
+
 def fit(positives: list[bytes], unlabelled: list[bytes], prior: float) -> ToxicModel:
     if not positives or not unlabelled or not 0 < prior < 1:
         return ToxicModel(np.empty(0, np.uint64), np.empty(0), 0.0, empty=True)
@@ -146,6 +156,7 @@ def fit(positives: list[bytes], unlabelled: list[bytes], prior: float) -> ToxicM
         if len(hashes):
             x[i, k[hashes[k] == h]] = 1.0
     w, b = nn_pu_fit(x, np.arange(len(x)) < len(positives), prior)
+    b -= excess(x[len(positives) :] @ w + b, prior)
     if not len(hashes):
         return ToxicModel(np.zeros(1, np.uint64), np.zeros(1), b)
     return ToxicModel(hashes, w.astype(np.float64), b)

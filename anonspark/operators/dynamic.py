@@ -10,12 +10,15 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from anonspark.functions.packed import squared_distance
 from anonspark.operators import kernels, moments, static
 
+#: Parts that the arrivals of one cell are dealt to.
+SALTS = 16
 GROUP_SHAPE = "group_id string, cell string, label string, n long, fs array<double>, sc array<double>"
 
 
@@ -111,16 +114,35 @@ def split_until_small(groups: DataFrame, k: int) -> DataFrame:
     return groups.select("group_id", "cell", "label", "n", "fs", "sc").mapInPandas(run, GROUP_SHAPE)
 
 
-def nearest_centroid(points: DataFrame, groups: DataFrame, d: int, by_cell: bool = True) -> DataFrame:
-    """id, vec, group_id: within the class and cell, so centroids are joined by key and never broadcast whole. One row a point,
-    whether or not ids are repeated; points of a class and cell without groups have none."""
-    c = groups.select(F.col("label").alias("_l"), F.col("cell").alias("_c"), "group_id", moments.mean("fs", "n").alias("centroid"))
-    point = ["id", "vec", "label", "cell"]
-    counted = points.groupBy(*point).agg(F.count("*").cast("int").alias("copies"))
-    same = counted.label.eqNullSafe(c["_l"]) & counted.cell.eqNullSafe(c["_c"])
-    paired = counted.join(c, same).select(*point, "copies", "group_id", squared_distance(F.col("vec"), F.col("centroid")).alias("dist"))
-    nearest = paired.groupBy(*point).agg(F.min_by("group_id", F.struct("dist", "group_id")).alias("group_id"), F.first("copies").alias("copies"))
-    return nearest.select("id", "label", "cell", "group_id", "vec", F.explode(F.array_repeat(F.lit(0), F.col("copies"))).alias("copy")).drop("copy")
+def nearest_centroid(points: DataFrame, groups: DataFrame, d: int) -> DataFrame:
+    """id, label, cell, group_id, vec: within the class and cell. One row a point, whether or not ids are repeated; points of a class and
+    cell without groups have none. Points of a cell are salted and its groups, which are few beside them, go to each salt; there they
+    meet as matrices, a bounded number of points at a time."""
+    point = ["id", "label", "cell", "vec"]
+    types = dict(points.dtypes)
+    left = points.select(*point, F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int").alias("salt"))
+    right = groups.select("label", "cell", "group_id", moments.mean("fs", "n").alias("centroid")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+
+    def meet(a: pa.Table, b: pa.Table) -> pa.Table:
+        if not len(b) or not len(a):
+            return pa.table({"id": a.column("id").slice(0, 0), "label": a.column("label").slice(0, 0), "cell": a.column("cell").slice(0, 0), "group_id": pa.array([], pa.string()), "vec": a.column("vec").slice(0, 0)})
+        b = b.sort_by("group_id").combine_chunks()  # of equally near ones the smaller id
+        names = b.column("group_id").to_numpy()
+        c = pc.list_flatten(b.column("centroid")).to_numpy().reshape(len(b), d)
+        x = pc.list_flatten(a.column("vec")).to_numpy().reshape(len(a), d)
+        found, size = [], (c**2).sum(1)
+        for lo in range(0, len(x), 512):
+            part = x[lo : lo + 512]
+            square = (part**2).sum(1)
+            rough = square[:, None] + size[None, :] - 2 * part @ c.T
+            row, which = np.nonzero(rough <= (rough.min(1) + 1e-9 * (square + size.max()) + 1e-12)[:, None])
+            exact = ((part[row] - c[which]) ** 2).sum(1)
+            order = np.lexsort((which, exact, row))
+            found.append(which[order][np.unique(row[order], return_index=True)[1]])
+        return pa.table({"id": a.column("id"), "label": a.column("label"), "cell": a.column("cell"), "group_id": pa.array(names[np.concatenate(found)].tolist(), pa.string()), "vec": a.column("vec")})
+
+    keys = ["label", "cell", "salt"]
+    return left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(meet, f"id {types['id']}, label {types['label']}, cell string, group_id string, vec array<double>")
 
 
 def absorb_waiting(groups: DataFrame | None, arrivals: DataFrame, k: int, d: int, order_by: tuple[str, ...] = ("id",)) -> tuple[DataFrame, DataFrame]:

@@ -11,6 +11,8 @@ from anonspark.functions.packed import at, pairs
 
 #: Up to so many dimensions the sums are one generated-code aggregate; beyond, blocks of rows are multiplied in Arrow tasks.
 WIDE = 6
+#: Numbers that a task's partial sums hold at most before they are handed on.
+HELD = 4_000_000
 
 
 def group_moments(points: DataFrame, by: list[str], d: int) -> DataFrame:
@@ -25,8 +27,15 @@ def group_moments(points: DataFrame, by: list[str], d: int) -> DataFrame:
     key_types = [keys.schema[c].dataType for c in by]
 
     def partial(batches):
+        from pyspark.sql.pandas.types import to_arrow_type
+
         total: dict[tuple, np.ndarray] = {}
         triu = np.triu_indices(d)
+
+        def handed():
+            columns = [pa.array([k[i] for k in total], to_arrow_type(t)) for i, t in enumerate(key_types)]
+            return pa.RecordBatch.from_arrays([*columns, pa.array([v.tolist() for v in total.values()], pa.list_(pa.float64()))], names=[*by, "part"])
+
         for batch in batches:
             x = batch.column("vec").flatten().to_numpy(zero_copy_only=False).reshape(-1, d)
             key = list(zip(*(batch.column(c).to_pylist() for c in by), strict=True)) if by else [()] * len(x)
@@ -37,11 +46,11 @@ def group_moments(points: DataFrame, by: list[str], d: int) -> DataFrame:
                 y = x[r]
                 part = np.concatenate(([len(y)], y.sum(0), (y.T @ y)[triu]))
                 total[k] = total[k] + part if k in total else part
+                if len(total) * len(part) >= HELD:
+                    yield handed()
+                    total.clear()
         if total:
-            from pyspark.sql.pandas.types import to_arrow_type
-
-            columns = [pa.array([k[i] for k in total], to_arrow_type(t)) for i, t in enumerate(key_types)]
-            yield pa.RecordBatch.from_arrays([*columns, pa.array([v.tolist() for v in total.values()], pa.list_(pa.float64()))], names=[*by, "part"])
+            yield handed()
 
     parts = keys.mapInArrow(partial, f"{fields}{', ' if fields else ''}part array<double>")
     size = 1 + d + d * (d + 1) // 2

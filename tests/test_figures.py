@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from anonspark.functions import shared
-from anonspark.operators import classwise, static
+from anonspark.operators import classwise, dynamic, nearest, static
 from anonspark.plans import blocks, figures
 
 
@@ -102,3 +102,37 @@ def test_a_setting_by_the_operators(spark):
             at = np.flatnonzero(frame.label.to_numpy() == c)
             got += [tuple(np.round(fs, 8)) for _, fs, _ in figures._groups(np.stack(frame.vec.to_list())[at], frame.id.to_numpy()[at], 5, method, 3)]
         assert sorted(got) == want
+
+
+def test_neighbours_by_cell_equal_all_pairs(spark):
+    from pyspark.sql.types import StructType
+
+    rng = np.random.default_rng(9)
+    x = np.concatenate((rng.normal(0, 1, (900, 3)), np.round(rng.normal(8, 1, (300, 3)))))
+    t = np.concatenate((rng.normal(0, 2, (150, 3)), np.round(rng.normal(8, 1, (60, 3))), [[100.0, 0, 0]]))
+    train = spark.createDataFrame([(i, v.tolist(), "ab"[i % 2], float(i)) for i, v in enumerate(x)], "id long, vec array<double>, label string, target double")
+    test = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(t)], "id long, vec array<double>")
+    shape = StructType.fromDDL("test_id long, id long, label string, target double, dist double")
+    for k in (1, 4):
+        found: dict[int, list] = {}
+        for r in nearest.neighbours_by_cell(train, test.withColumnRenamed("id", "test_id"), k, shape, 60).collect():
+            found.setdefault(r.test_id, []).append((r.dist, r.id))
+        for i, v in enumerate(t):
+            far = ((x - v) ** 2).sum(1)
+            want = np.lexsort((np.arange(len(x)), far))[:k].tolist()
+            assert [j for _, j in sorted(found[i])[:k]] == want
+        same = {(r.test_id, r.id, r["rank"]) for r in nearest.neighbours(train, test, k).collect()}
+        assert same == {(i, j, n) for i, rows in found.items() for n, (_, j) in enumerate(sorted(rows)[:k], 1)}
+
+
+def test_nearest_centroid_by_matrices(spark):
+    rng = np.random.default_rng(3)
+    x, c = np.round(rng.normal(size=(300, 2)), 1), np.round(rng.normal(size=(12, 2)), 1)
+    points = spark.createDataFrame([(i % 290, "ab"[i % 2], "z" if i % 5 else "none", v.tolist()) for i, v in enumerate(x)], "id long, label string, cell string, vec array<double>")
+    groups = spark.createDataFrame([(f"g{i:02}", "z", "ab"[i % 2], 2, (2 * v).tolist(), [0.0] * 3) for i, v in enumerate(c)], "group_id string, cell string, label string, n long, fs array<double>, sc array<double>")
+    got = sorted((r.id, tuple(r.vec), r.group_id) for r in dynamic.nearest_centroid(points, groups, 2).collect())
+    want = []
+    for i, v in enumerate(x):
+        if i % 5:
+            want.append((i % 290, tuple(v), min((((v - c[g]) ** 2).sum(), f"g{g:02}") for g in range(12) if g % 2 == i % 2)[1]))
+    assert got == sorted(want)

@@ -209,15 +209,18 @@ class Model:
 def train(docs: DataFrame, vocabulary_path: str, per_language: int = SAMPLE_DOCS) -> Model:
     """Fit on labelled texts, at most ``per_language`` each, chosen by hash so that the choice doesn't depend on layout."""
     labelled = docs.filter("lang is not null and text is not null").select("lang", "text", F.xxhash64(F.col("doc_id").cast("string")).alias("order"), F.xxhash64("text").alias("tie"))
-    langs = sorted(r[0] for r in labelled.select("lang").distinct().limit(MAX_LANGUAGES + 1).collect())
-    if len(langs) > MAX_LANGUAGES:
+    sizes = {r.lang: r.n for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).limit(MAX_LANGUAGES + 1).collect()}
+    if len(sizes) > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} languages")
     words: dict[str, Counter] = {}
     picked = None
-    for lang in langs:
-        part = labelled.filter(F.col("lang") == lang).orderBy("order", "tie").limit(per_language).select("lang", "text")
+    for lang, n in sorted(sizes.items()):
+        part = labelled.filter(F.col("lang") == lang)
+        if n > 4 * per_language:  # few texts are left before any sort; those of the smallest hashes are among them
+            part = part.filter(F.col("order") < int(-(1 << 63) + 2 * per_language / n * (1 << 64)))
+        part = part.orderBy("order", "tie").limit(per_language).select("lang", "text")
         picked = part if picked is None else picked.unionAll(part)
-    for row in picked.collect() if langs else []:
+    for row in picked.collect() if sizes else []:
         words.setdefault(row.lang, Counter()).update(row.text.split())
     return Model(fit(words, vocabulary(vocabulary_path)))
 

@@ -90,13 +90,13 @@ def sweep(spark: SparkSession, sf_dir: str, names=("w3_quality",), sizes=SIZES,
     return spark.createDataFrame(out, SHAPE)
 
 
-def perturbation(spark: SparkSession, sf_dir: str, scales=(0.25, 0.5, 1.0, 2.0), name: str = "w3_quality", seed: int = 0) -> DataFrame:
+def perturbation(spark: SparkSession, sf_dir: str, scales=(0.25, 0.5, 1.0, 2.0), name: str = "w3_quality", seed: int = 0, dist: str = "uniform") -> DataFrame:
     """The same measures for rows perturbed attribute by attribute, at several noise scales (of unit-variance attributes)."""
     load, target = WORKLOADS[name]
     train, test, d = prepared(load(spark, sf_dir), seed)
     out = []
     for scale in scales:
-        rows = noise.perturb_points(train, d, "uniform", scale, seed).persist()
+        rows = noise.perturb_points(train, d, dist, scale, seed).persist()
         out += [(name, f"noise {scale}", 1, seed, m, None if v is None else float(v)) for m, v in measure(train, test, rows, d, target).items()]
         rows.unpersist()
     return spark.createDataFrame(out, SHAPE)
@@ -117,11 +117,18 @@ def data_size(spark: SparkSession, sf_dir: str, k: int = 30, counts=(100, 1_000,
     return spark.createDataFrame(out, SHAPE.replace("seed", "rows"))
 
 
-def arrivals(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, int]:
-    """The event stream, scaled, one class."""
-    e = tables.events(spark, sf_dir).withColumn("label", F.lit("all"))
-    d = 4
-    return fit_scaler(e, "zscore", d).transform(e), d
+def regression_on_synthetic(spark: SparkSession, sf_dir: str, name: str = "w4_orders", k: int = 10, seed: int = 0) -> DataFrame:
+    """A known regression, trained on original and on synthetic rows."""
+    load, _ = WORKLOADS[name]
+    train, test, d = prepared(load(spark, sf_dir), seed)
+    out = []
+    for method in ("original", "static", "dynamic"):
+        rows = train if method == "original" else synthesize(train, k, method, seed, True)
+        found = metrics.tolerance_accuracy(downstream.regress(rows, test), test).first().asDict()
+        out += [(name, f"line on {method}", k, seed, c, float(found[c])) for c in ("strict", "within")]
+    train.unpersist()
+    test.unpersist()
+    return spark.createDataFrame(out, SHAPE)
 
 
 def downstream_accuracy(spark: SparkSession, sf_dir: str, name: str = "w3_quality", k: int = 10, seed: int = 0) -> DataFrame:

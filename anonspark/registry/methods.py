@@ -597,7 +597,24 @@ def _hierarchies(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
     return {"place": up.unionAll(n.select(F.col("n_name"), F.lit(2), F.lit("all"))), "band": spark.range(-5, 20).select(F.col("id").alias("value"), F.lit(1).alias("level"), F.lit(0).cast("long").alias("general"))}
 
 
-@query()
+@query("""WITH v AS (SELECT r_name AS place, floor(c_acctbal / 2500)::BIGINT AS band, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ALL),
+k AS (SELECT unnest([5, 10, 25, 50, 100])::INTEGER AS k)
+SELECT k, sum(CASE WHEN n >= k THEN n ELSE 0 END)::BIGINT AS kept, count_if(n >= k)::BIGINT AS classes, round(sum(CASE WHEN n >= k THEN n ELSE 0 END) / sum(n)::DOUBLE, 8) AS share FROM v, k GROUP BY k""")
+def generalize_rows_kept(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Customers that classes of at least k keep, by k, with nations lifted to regions."""
+    n = generalize.generalize(_nation_bands(spark, sf_dir), _hierarchies(spark, sf_dir), {"place": 1, "band": 0}, 1)
+    sizes = F.array(*[F.lit(k) for k in (5, 10, 25, 50, 100)])
+    kept = F.sum(F.when(F.col("n") >= F.col("k"), F.col("n")).otherwise(0))
+    out = n.select("n", F.explode(sizes).alias("k")).groupBy("k").agg(kept.alias("kept"), F.count_if(F.col("n") >= F.col("k")).alias("classes"), (kept / F.sum("n")).alias("share"))
+    return rounded(out, 8, "share")
+
+
+@query("""WITH b AS (SELECT n_name, r_name, floor(c_acctbal / 2500)::BIGINT AS band, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ALL),
+l AS (SELECT p, q FROM range(3) x(p), range(2) y(q)),
+c AS (SELECT p, q, CASE p WHEN 0 THEN n_name WHEN 1 THEN r_name ELSE 'all' END AS place, CASE q WHEN 0 THEN band ELSE 0 END AS lifted, sum(n) AS n FROM b, l GROUP BY ALL),
+k AS (SELECT p, q, sum(CASE WHEN n >= 25 THEN n ELSE 0 END) AS kept FROM c GROUP BY p, q),
+best AS (SELECT p, q FROM k WHERE (SELECT sum(n) FROM b) - kept <= 0.01 * (SELECT sum(n) FROM b) ORDER BY p + q, p, q LIMIT 1)
+SELECT 'place' AS attribute, p::INTEGER AS level FROM best UNION ALL SELECT 'band', q::INTEGER FROM best""")
 def generalize_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The least lifted levels that keep at least 99 % of the customers in classes of 25."""
     at = generalize.lowest_levels(_nation_bands(spark, sf_dir), _hierarchies(spark, sf_dir), {"place": 2, "band": 1}, 25, 0.01)
@@ -685,6 +702,28 @@ def data_size_effect(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.data_size(spark, sf_dir)
 
 
+@query()
+def perturbation_of_regression(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Additive noise on the regression workload, uniform and Gaussian."""
+    found = [workloads.perturbation(spark, sf_dir, (0.5, 2.0), "w4_orders", dist=dist).withColumn("method", F.concat_ws(" ", F.lit(dist), "method")) for dist in ("uniform", "gaussian")]
+    return found[0].unionByName(found[1])
+
+
+@query()
+def line_on_synthetic(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Linear regression, trained on records and on synthetic rows of k = 10, by its share of test rows within one."""
+    return workloads.regression_on_synthetic(spark, sf_dir)
+
+
+@query(_NEAR + """, t AS (SELECT label, count(*) AS c FROM z WHERE NOT test GROUP BY label), m AS (SELECT arg_min(label, (-c, label)) AS label FROM t), a AS (SELECT avg((label = truth)::INTEGER) AS original FROM nn WHERE rank = 1),
+b AS (SELECT avg((z.label = m.label)::INTEGER) AS method FROM z, m WHERE test) SELECT round(method, 8) AS method, round(original, 8) AS original, round(method - original, 8) AS delta FROM a, b""")
+def accuracy_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Accuracy of a baseline, the majority class, less that of the classifier on the records."""
+    train, test = quality_split(spark, sf_dir)
+    one = lambda pred: metrics.accuracy(pred, test)
+    return rounded(metrics.delta(one(baselines.majority(train, test)), one(baselines.original(train, test))), 8, "method", "original", "delta")
+
+
 @query()
 def tree_on_synthetic(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.downstream_accuracy(spark, sf_dir)

@@ -729,11 +729,12 @@ def tree_on_synthetic(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.downstream_accuracy(spark, sf_dir)
 
 
-@query("SELECT l_returnflag AS label, count(*) AS n FROM lineitem GROUP BY l_returnflag")
+@query("""SELECT l_returnflag AS label, count(*) AS n, round(avg(l_quantity), 4) AS m0, round(avg(l_extendedprice), 4) AS m1, round(avg(l_discount), 4) AS m2, round(avg(l_tax), 4) AS m3,
+round(avg(l_extendedprice * (1 - l_discount)), 4) AS m4 FROM lineitem GROUP BY l_returnflag""")
 def anonymize_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Scale workload: all of lineitem, k = 20, blocked and fused."""
-    s = pipeline.anonymize(tables.lineitem(spark, sf_dir), 20, SECRET, mode="blocked")
-    return s.groupBy("label").agg(F.count("*").alias("n"))
+    """Scale workload: all of lineitem, k = 20, blocked and fused, moment-exact, so that each class keeps its means."""
+    s = pipeline.anonymize(tables.lineitem(spark, sf_dir), 20, SECRET, mode="blocked", exact_moments=True)
+    return s.groupBy("label").agg(F.count("*").alias("n"), *[F.round(F.avg(F.get("vec", i)), 4).alias(f"m{i}") for i in range(5)])
 
 
 @query("SELECT count(*)::BIGINT AS n FROM events")

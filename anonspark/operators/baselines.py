@@ -19,11 +19,6 @@ def majority(train: DataFrame, test: DataFrame) -> DataFrame:
     return test.select(F.col("id").alias("test_id")).crossJoin(F.broadcast(best))
 
 
-def mean_target(train: DataFrame, test: DataFrame) -> DataFrame:
-    best = train.agg(F.avg("target").alias("predicted"))
-    return test.select(F.col("id").alias("test_id")).crossJoin(F.broadcast(best))
-
-
 def global_group(points: DataFrame, d: int) -> DataFrame:
     """One group of all records of a class."""
     g = moments.group_moments(points, ["label"], d)

@@ -35,10 +35,3 @@ def as_train(synthetic: DataFrame) -> DataFrame:
     """id, vec, label, target, group_id of synthetic rows; no key of an original record."""
     out = synthetic.withColumn("id", F.concat_ws("#", "group_id", "ord"))
     return out if "target" in out.columns else out.withColumn("target", F.lit(None).cast("double"))
-
-
-def is_anonymous(found: DataFrame, k: int) -> bool:
-    least = found.agg(F.min("n")).first()[0]
-    return least is None or least >= k
-
-

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import math
 
 import numpy as np
 import pandas as pd
@@ -50,8 +49,3 @@ def draw_with_axes(groups: DataFrame, secret: str) -> DataFrame:
 def uniform_along(secret: str, group: Column, ordinal: Column, axis: int, variance: Column) -> Column:
     """One axis's offset; for SQL-expressible draws in one or two dimensions."""
     return (uniform(secret, group, ordinal, axis) - 0.5) * F.sqrt(F.lit(12.0) * variance)
-
-
-def half_diagonal(trace: float) -> float:
-    """No pseudo-record lies farther from its group's centroid."""
-    return math.sqrt(3.0 * trace)

@@ -1,7 +1,8 @@
 """Benchmark decontamination by latent semantic retrieval.
 
 Documents are cut into overlapping passages of 64 words. TF-IDF over the benchmark's terms, with document frequencies of
-all passages, is reduced by a randomised SVD whose sketch is summed over all passages on the executors; the benchmark's
+all passages, is reduced by a randomised SVD: a sketch of its Gram matrix is summed over all passages on the executors, and the
+small factorisation of the sketch gives singular values and right singular vectors, of which the largest are kept; the benchmark's
 own passages are rows of the same matrix, weighted so that they aren't lost beside the far larger corpus. Passages near
 an item by cosine are candidates, and so is every passage around which the words carry enough of the item's idf; as the
 check asks for that too, no threshold of the cosine loses a leak. A candidate is contaminated if the longest common
@@ -9,7 +10,8 @@ subsequence of words covers enough of the item and the words of its last sentenc
 reworded leaks are found as well.
 
 Defined results: null and empty texts are clean; items without words match nothing; items of fewer than SHORT words match
-only as a whole, word by word; without items every document is clean; extra columns are kept; rows are returned one for one.
+only as a whole, word by word; without items every document is clean; extra columns are kept, but for ``contaminated``, ``item_id`` and
+``share``, which are replaced; rows are returned one for one.
 """
 
 from __future__ import annotations
@@ -25,9 +27,10 @@ from anonspark.llm.common import slices, text_bytes, words_of
 PASSAGE, STRIDE = 64, 32
 #: Terms in more than this share of passages are left out, but for the rarer half of each item's, OWN_TERMS at least.
 MAX_DF, OWN_TERMS = 0.002, 8
-#: Kept terms of a passage that is compared by cosine, where no item has fewer than SHORT words.
+#: Kept terms of a passage that is compared by cosine; passages with fewer are found by idf coverage alone.
 LEAST_TERMS = 2
-RANK = 256
+#: Columns of the sketch, and how many of them are there for its accuracy only.
+RANK, OVERSAMPLED = 256, 32
 COSINE, IDF_SHARE, LCS_SHARE, ANSWER_SHARE, SHORT = 0.45, 0.6, 0.5, 0.5, 8
 #: Share of an item's idf, that of its commonest terms, which is taken as present before a passage is looked at.
 SPARE = 0.2
@@ -37,6 +40,22 @@ ROUND_ITEMS = 20_000
 BLOCK = 64
 
 
+def singular(y: np.ndarray, omega: np.ndarray, rank: int) -> tuple[np.ndarray, np.ndarray]:
+    """The largest singular values of A, and its right singular vectors as columns, from y = AᵀAΩ: the Gram matrix is taken as
+    y (Ωᵀy)⁻¹ yᵀ, moved a little from zero and back so that the middle is positive definite."""
+    if not y.any():
+        return np.empty(0), np.empty((len(y), 0))
+    shift = 1e-10 * float(np.linalg.norm(y))
+    y = y + shift * omega
+    middle = omega.T @ y
+    values, axes = np.linalg.eigh((middle + middle.T) / 2)
+    kept = values > 1e-13 * max(values.max(initial=0.0), 1e-300)
+    u, s, _ = np.linalg.svd(y @ (axes[:, kept] / np.sqrt(values[kept])), full_matrices=False)
+    size = np.sqrt(np.maximum(s**2 - shift, 0.0))[:rank]
+    full = size > 1e-6 * max(size.max(initial=0.0), 1e-300)
+    return size[full], u[:, :rank][:, full]
+
+
 class Items:
     """The benchmark's side: words, vocabulary and, once fitted, term weights and the latent basis."""
 
@@ -51,7 +70,7 @@ class Items:
         self.vocabulary = np.unique(np.concatenate([*self.words, np.empty(0, np.uint64)]))
         self.low = np.zeros(1 << 16, dtype=bool)
         self.low[(self.vocabulary & np.uint64(0xFFFF)).astype(int)] = True
-        self.idf = self.weight = self.basis = self.latent = None
+        self.idf = self.weight = self.basis = self.latent = self.singular = None
 
     @staticmethod
     def _answer(text: str) -> np.ndarray:
@@ -109,11 +128,11 @@ class Items:
         return np.random.default_rng(7).standard_normal((len(self.vocabulary), rank)).astype(np.float32)
 
     def finish(self, sketch: np.ndarray, mass: float) -> None:
-        """Basis from the corpus's share of AᵀAΩ and the items' rows, weighted by the corpus's mass."""
-        a = self.matrix()
-        y = sketch + (1.0 + mass) * (a.T @ (a @ self.start(sketch.shape[1])))
-        q, _ = np.linalg.qr(y.astype(np.float64))
-        self.basis = (self.weight[:, None] * q).astype(np.float32)
+        """Singular values and vectors from the corpus's share of AᵀAΩ and the items' rows, weighted by the corpus's mass."""
+        a, omega = self.matrix(), self.start(sketch.shape[1])
+        y = (sketch + (1.0 + mass) * (a.T @ (a @ omega))).astype(np.float64)
+        self.singular, vectors = singular(y, omega.astype(np.float64), max(sketch.shape[1] - OVERSAMPLED, (sketch.shape[1] + 1) // 2))
+        self.basis = (self.weight[:, None] * vectors).astype(np.float32)
         z = (a / np.maximum(self.weight, 1e-12)) @ self.basis
         self.latent = (z / np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-12)).astype(np.float32)
 
@@ -302,7 +321,6 @@ def verify(item: np.ndarray, answer: np.ndarray, words: np.ndarray, idf: np.ndar
 def _judged(shared, rest: list[str]):
     def run(batches):
         items = shared.value
-        least = 1 if any(len(w) < SHORT for w in items.words) else LEAST_TERMS
         for batch in batches:
             texts = text_bytes(batch.column("text"))
             best: list[tuple[float, int | None]] = [(0.0, None)] * len(texts)
@@ -312,7 +330,7 @@ def _judged(shared, rest: list[str]):
                     reached = p.reached(items)
                     pairs = {(d, int(j), i) for (d, i), passages in reached.items() for j in passages}
                     p.only(items.weight)
-                    passage, z = p.sums(items.basis, least)
+                    passage, z = p.sums(items.basis, LEAST_TERMS)
                     z /= np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-12)
                     for s in range(0, len(z), 8192):
                         row, item = np.nonzero(z[s : s + 8192] @ items.latent.T >= COSINE)
@@ -346,10 +364,12 @@ def contamination(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, fi
         fitted = fit(docs if fit_on is None else fit_on, rows)
         if not fitted.ids:
             continue
-        now = docs if r == 0 else out.withColumnsRenamed({"contaminated": "_c", "item_id": "_i", "share": "_s"})
+        old = [f"{c} so far {len(rest)}" for c in ("c", "i", "s")]  # names that no table has
+        now = docs if r == 0 else out.withColumnsRenamed(dict(zip(("contaminated", "item_id", "share"), old, strict=True)))
+        c, i, s = (F.col(f"`{x}`") for x in old)
         shape = schema if r == 0 else StructType([*now.schema.fields, *schema.fields[-3:]])
         out = now.mapInArrow(_judged(spark.sparkContext.broadcast(fitted), now.columns), shape)
         if r:
-            better = F.col("contaminated") & (~F.col("_c") | (F.col("share") > F.col("_s")) | ((F.col("share") == F.col("_s")) & (F.col("item_id") < F.col("_i"))))
-            out = out.select(*rest, (F.col("contaminated") | F.col("_c")).alias("contaminated"), F.when(better, F.col("item_id")).otherwise(F.col("_i")).alias("item_id"), F.when(better, F.col("share")).otherwise(F.col("_s")).alias("share"))
+            better = F.col("contaminated") & (~c | (F.col("share") > s) | ((F.col("share") == s) & (F.col("item_id") < i)))
+            out = out.select(*rest, (F.col("contaminated") | c).alias("contaminated"), F.when(better, F.col("item_id")).otherwise(i).alias("item_id"), F.when(better, F.col("share")).otherwise(s).alias("share"))
     return out

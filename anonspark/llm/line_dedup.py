@@ -50,8 +50,8 @@ def dedup_lines(docs: DataFrame, size: int = LINES) -> DataFrame:
     """``docs`` with a new text, and n_lines and n_removed."""
     names = [c for c in docs.columns if c.lower() not in ("n_lines", "n_removed")]
     key = F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("tie"))
-    # The caller's columns travel in one, so that no name of theirs meets one of these. A row's number is its place in its partition.
-    keyed = docs.select(key.alias("row_key"), F.monotonically_increasing_id().alias("number"), F.struct(*names).alias("doc"))
+    # The caller's columns travel in one, so that no name of theirs meets one of these. Written, so that a row's number stays its own.
+    keyed = written(docs.select(key.alias("row_key"), F.monotonically_increasing_id().alias("number"), F.struct(*names).alias("doc")), "rows")
     gone = removed_lines(keyed.select("row_key", F.col("doc.text").alias("text")), size)
     repeated = keyed.select("row_key", "number").groupBy("row_key").agg(F.min("number").alias("kept"), F.count("*").alias("n")).filter("n > 1").drop("n")
     gone = gone.join(repeated, "row_key", "full")

@@ -26,7 +26,7 @@ SCALE = 256
 #: Queries of one round (their components are broadcast), pivots, and queries that these are chosen from.
 ROUND_QUERIES, PIVOTS, PIVOT_QUERIES = 16_384, 48, 2_000
 #: Candidates evaluated at a time in bound order.
-STEP = 512
+STEP = 128
 
 
 def scaled(df: DataFrame, vector: str = "embedding", scale: int = SCALE) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import sys
 import tempfile
 import types
@@ -19,6 +21,8 @@ _BASE = 0x5851F42D4C957F2D
 
 #: Bytes of text that one numpy pass takes at a time.
 SLICE_BYTES = 1 << 17
+#: Rows of an Arrow batch of whole texts.
+BATCH_ROWS = 1_000
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -49,14 +53,6 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def drop_written(*frames: DataFrame) -> None:
-    """Delete tables made by :func:`written` that no later plan reads."""
-    for df in frames:
-        for f in {x.rsplit("/", 1)[0] for x in df.inputFiles()}:
-            path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(f)
-            path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
-
-
 def id_mod(column: str, by: int) -> Column:
     """crc32 of the id as text, modulo ``by``; null for a null id."""
     return F.crc32(F.col(column).cast("string")) % by
@@ -68,6 +64,25 @@ def worker_cache(name: str) -> dict:
     return home.__dict__.setdefault(name, {})
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Arrow batches are cut by rows and not by bytes, and a batch of whole texts stands in memory several times on its way to Python:
+    from now on the session's batches have at most BATCH_ROWS rows, or fewer if it has set fewer."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
+def release() -> None:
+    """Give back what a Python worker holds but doesn't use, as workers outlive their tasks."""
+    import pyarrow as pa
+
+    if len(worker_cache("powers").get("up", ())) > SLICE_BYTES:
+        worker_cache("powers").clear()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(AttributeError, OSError):  # other C libraries have no such call
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """Finalizer that spreads 64-bit values; wraps modulo 2**64."""
     x = (x ^ (x >> np.uint64(30))) * _MIX_1
@@ -138,6 +153,12 @@ def slices(texts: list[bytes], limit: int = SLICE_BYTES):
         yield first, len(texts)
 
 
+def spread(first: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """first, first + 1, ..., count of them, for each in turn."""
+    upto = np.cumsum(count)
+    return np.repeat(first - (upto - count), count) + np.arange(upto[-1] if len(upto) else 0)
+
+
 def word_tables(letters_only: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """(byte map, which mapped bytes end a word). letters_only: ASCII bytes that are no letter or digit end a word too."""
     lower, space = lower_table(), space_table()

@@ -26,11 +26,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
+from anonspark.llm.common import release, small_batches, spread
+
 #: Characters of the longest parts that go through the lattice of the whole corpus.
 WORD = 127
 UNITS = re.compile(r" *[^ \n▁]+|\n|▁| +")
 #: Text bytes at which a chunk is closed; its documents meet their paths in one task. A longer document is a chunk of its own.
-CHUNK_BYTES = 14_000_000
+CHUNK_BYTES = 11_000_000
 #: Text bytes that are compressed together, and rows of answers.
 BLOB_BYTES, ANSWER_ROWS = 2_000_000, 100_000
 #: Input bytes for each partition of the lattice, and partitions at most.
@@ -216,6 +218,7 @@ def _pack(chunk_bytes: int):
                 writer.write_batch(part)
             raw = sink.getvalue()
             yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.array([pa.Codec("zstd", 6).compress(raw, asbytes=True)], pa.binary()), pa.array([raw.size], pa.int64())], names=["chunk", "blob", "size"])
+        release()
 
     return run
 
@@ -225,12 +228,19 @@ def _ask(shared, chunk_bytes: int):
 
     def asked(chunk, words):
         words.discard("")
-        part = pa.array(sorted(p for p in set(shared.value.parts(list(words))[0]) if len(p) <= WORD), pa.string())
+        whole, seen = list(words), set()
+        words.clear()
+        for k in range(0, len(whole), 20_000):
+            seen.update(shared.value.parts(whole[k : k + 20_000])[0])
+        del whole
+        part = pa.array(sorted(p for p in seen if len(p) <= WORD), pa.string())
+        del seen
         for k in range(0, len(part), 50_000):
             rows = part[k : k + 50_000]
             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(rows), chunk), pa.int64()), rows], names=["chunk", "word"])
 
     def run(batches):
+        release()
         words: set[str] = set()
         last = None
         for chunk, part in _chunked(batches, chunk_bytes):
@@ -241,8 +251,7 @@ def _ask(shared, chunk_bytes: int):
             words.update(units_of(part.column("text"))[0])
         if words:
             yield from asked(last, words)
-        del words
-        pa.default_memory_pool().release_unused()
+        release()
 
     return run
 
@@ -288,6 +297,8 @@ def _answer(batches):
             held, rows = [], 0
     if rows:
         yield packed(held)
+    del held
+    release()
 
 
 def _blobs(table: pa.Table):
@@ -340,12 +351,6 @@ class _Paths:
         self.part = np.concatenate((self.part, number))
         self.parts = np.concatenate((self.parts, of_word.astype(np.int32)))
 
-    @staticmethod
-    def _spread(first: np.ndarray, count: np.ndarray) -> np.ndarray:
-        """first, first + 1, ..., count of them, for each in turn."""
-        upto = np.cumsum(count)
-        return np.repeat(first - (upto - count), count) + np.arange(upto[-1] if len(upto) else 0)
-
     def ids(self, texts: pa.Array) -> pa.Array:
         word, (known, number, ends) = self.word, units_of(texts)
         new = [u for u in known if u not in word]
@@ -355,9 +360,9 @@ class _Paths:
         ends = np.concatenate(([0], ends))
         begin = np.cumsum(self.parts, dtype=np.int64) - self.parts
         of_word = self.parts[number].astype(np.int64)
-        part = self.part[self._spread(begin[number], of_word)]
+        part = self.part[spread(begin[number], of_word)]
         count = self.count[part]
-        ids = self.flat[self._spread(self.first[part], count)]
+        ids = self.flat[spread(self.first[part], count)]
         upto = np.concatenate(([0], np.cumsum(count)))[np.concatenate(([0], np.cumsum(of_word)))[ends]]
         return pa.ListArray.from_arrays(pa.array(upto, pa.int32()), pa.array(ids, pa.int32()), mask=pc.is_null(texts))
 
@@ -365,6 +370,7 @@ class _Paths:
 def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: int = CHUNK_BYTES, round_trip: bool = False) -> DataFrame:
     """``docs`` with ids, and with ``round_trip`` also decoded, the text of the ids, in the same pass."""
     pieces, added = Pieces(model_path), ["ids", "decoded"] if round_trip else ["ids"]
+    small_batches(spark)
     docs = docs.select(*[c for c in docs.columns if c.lower() not in added])
     rest = docs.columns
     shared = spark.sparkContext.broadcast(pieces)
@@ -379,6 +385,7 @@ def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: i
     answers = asked.join(paths.hint("shuffle_hash"), "word").select("chunk", "word", "path").mapInArrow(_answer, "chunk long, blob binary, size long")
 
     def meet(left: pa.Table, right: pa.Table) -> pa.Table:
+        release()
         paths, tables = _Paths(shared.value, right), []
         for raw in _blobs(left):
             for part in pa.ipc.open_stream(raw):
@@ -387,7 +394,7 @@ def encode(spark: SparkSession, docs: DataFrame, model_path: str, chunk_bytes: i
                 if round_trip:
                     tables[-1] = tables[-1].append_column("decoded", _decoded(shared.value, ids))
         del paths
-        pa.default_memory_pool().release_unused()
+        release()
         return pa.concat_tables(tables) if tables else pa.table({f: [] for f in [*rest, *added]})
 
     more = [StructField("ids", ArrayType(IntegerType())), StructField("decoded", StringType())][: len(added)]

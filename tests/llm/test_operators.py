@@ -143,6 +143,35 @@ def test_urls(spark):
     assert ((model.predict(x[1500:]) > 0.5) == y[1500:]).mean() > 0.93
 
 
+def brute_tree(tree, row, node=0):
+    feature, cut, value = tree
+    return value[node] if feature[node] < 0 else brute_tree(tree, row, 2 * node + (2 if row[feature[node]] > cut[node] else 1))
+
+
+def test_trees_by_hand():
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(300, 3)).round(1)
+    y = (x[:, 0] + x[:, 1] ** 2 > 1).astype(float)
+    model = url_filter.Boosted().fit(x, y)
+    for row, p in zip(x[:60], model.predict(x[:60]), strict=True):
+        binned = [sum(e < v for e in edges) for edges, v in zip(model.edges, row, strict=True)]
+        assert abs(p - 1 / (1 + np.exp(-(model.base + sum(brute_tree(t, binned) for t in model.trees))))) < 1e-12
+
+
+def test_url_verdicts_on_hosts_not_seen(spark):
+    pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet")
+    rule, verdict = url_filter.fitting_rule()
+    known = url_filter.split_url(pages).withColumns({"rule": rule, "ruled": verdict}).filter("ruled is not null").collect()
+    rows = [(r.url, r.host, r.path, float(r.ruled == "block")) for r in known]
+    held = [r for r in rows if url_filter.hash_of(f"test {r[1]}") % 4 == 0]
+    model = url_filter.fit([r for r in rows if url_filter.hash_of(f"test {r[1]}") % 4])
+    y = np.array([r[3] for r in held])
+    right = ((model.scores(*zip(*[r[:3] for r in held], strict=True)) >= model.threshold) == y).mean()
+    assert right > max(y.mean(), 1 - y.mean()) + 0.1
+    judged = {r.verdict: r.n for r in url_filter.judge(spark, pages).filter("rule is null").groupBy("verdict").agg(F.count("*").alias("n")).collect()}
+    assert min(judged.get("allow", 0), judged.get("block", 0)) > 0.05 * sum(judged.values())
+
+
 def test_tool_calls(spark):
     text = lambda *calls: json.dumps({"tool_calls": [dict(zip(("id", "name", "arguments", "after"), c, strict=False)) for c in calls]})
     rows = [
@@ -189,6 +218,14 @@ def brute_lines(texts):
     return out
 
 
+def test_odd_json_is_no_failure(spark):
+    deep = '{"tool_calls":' + "[" * 100_000 + "]" * 100_000 + "}"
+    texts = ['{"tool_calls":5}', '{"tool_calls":[{"id":1,"name":{"a":1},"after":7,"arguments":null}]}', deep, '{"tool_calls":[{"id":"b","name":"t","arguments":"' + "[" * 100_000 + '"}]}', '{"tool_call_id":"\\ud800","content":NaN}', '{"tool_call_id":"\\ud800","content":"\\udfff"}', "{}", "[]"]
+    m = spark.createDataFrame([(1, i, "x", t) for i, t in enumerate(texts)], "conv_id long, turn long, role string, text string")
+    got = {r.call_id: r for r in tool_calls.link(spark, *tool_calls.parsed(m), {"t": {}}).collect()}
+    assert set(got) == {"1", "b", "?"} and got["b"].problems == "arguments are not JSON" and got["?"].status == "orphan" and got["1"].problems == 'unknown tool {"a":1}'
+
+
 def test_lines(spark):
     rng = np.random.default_rng(6)
     texts = [(i, "\n".join(rng.choice(list("abcd"), rng.integers(1, 14)))) for i in range(60)] + [(100, "a\na\na\na\na"), (101, ""), (102, "\n\n\n\n"), (103, "x\ny")]
@@ -198,6 +235,17 @@ def test_lines(spark):
     assert line_dedup.dedup_lines(docs_of(spark, [])).count() == 0
 
 
+def test_repeated_rows_and_clashing_names_in_line_dedup(spark):
+    cols = "doc_id long, text string, lines string, row_key string, split string, doc string, n_lines string, number string"
+    rows = [(5, "a\nb\nc\nd"), (5, "a\nb\nc\nd"), (7, "a\nb\nc\nd"), (9, "x\ny"), (9, "x\ny"), (None, "q\nr\ns"), (None, "q\nr\ns"), (11, None), (11, None)]
+    d = spark.createDataFrame([(i, t, "l", "k", "s", "d", "n", "m") for i, t in rows], cols)
+    got = line_dedup.dedup_lines(d)
+    assert got.columns == ["doc_id", "text", "lines", "row_key", "split", "doc", "number", "n_lines", "n_removed"]
+    found = sorted(((r.doc_id or 0, r.text or "", r.n_removed) for r in got.collect()))
+    assert found == [(0, "", 3), (0, "q\nr\ns", 0), (5, "", 4), (5, "a\nb\nc\nd", 0), (7, "", 4), (9, "x\ny", 0), (9, "x\ny", 0), (11, "", 0), (11, "", 0)]
+    assert {(r["lines"], r.row_key, r.doc) for r in got.collect()} == {("l", "k", "d")}
+
+
 def test_toxicity(spark):
     sf = "/root/testdata/sf0.1"
     d, x = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
@@ -212,6 +260,51 @@ def test_toxicity(spark):
     assert np.allclose(joint, [model.scores([t], model.prefilter())[0] for t in (b"bad stu", b"ff", b"bad stuff")])
 
 
+def brute_score(model, text):
+    """Presence of each feature, gram by gram, each hashed by itself."""
+    weight = dict(zip(model.hashes.tolist(), model.weights.tolist(), strict=True))
+    lower = bytes(b + 32 if 65 <= b <= 90 else b for b in text)
+    data = b" " + bytes(b if b >= 128 or chr(b).isalnum() else 32 for b in lower) + b" "
+    grams = {data[i : i + n] for n in toxicity.GRAMS for i in range(len(data) - n + 1)}
+    with np.errstate(over="ignore"):
+        found = {int(common.ByteHash(np.frombuffer(g, dtype=np.uint8), common.constants(256, 13)).grams(len(g))[0]) for g in grams}
+    return 1 / (1 + np.exp(-(model.bias + sum(weight.get(h, 0.0) for h in found))))
+
+
+def brute_pu(x, positive, prior, steps=4000, rate=0.5):
+    """The same risk by plain gradient descent on small data, without the correction where it isn't needed."""
+    w, b = np.zeros(x.shape[1]), np.log(prior / (1 - prior))
+    p, u = x[positive].astype(float), x[~positive].astype(float)
+    for _ in range(steps):
+        fp, fu = p @ w + b, u @ w + b
+        gp = -prior / len(p) * np.ones(len(p))  # loss(f) - loss(-f) = -f for the logistic loss
+        gu = 1 / (1 + np.exp(-fu)) / len(u)
+        assert np.logaddexp(0, fu).mean() >= prior * np.logaddexp(0, fp).mean()
+        w, b = w - rate * (p.T @ gp + u.T @ gu + toxicity.DECAY * w), b - rate * (gp.sum() + gu.sum())
+    return w, b
+
+
+def test_toxicity_by_hand():
+    model = toxicity.fit([b"bad stuff here", b"more bad stuff"] * 5, [b"fine words only", b"good things", b"bad stuff"] * 10, 0.3)
+    texts = [b"Such BAD stuff!", b"", b"good", "fine w\u00f6rds, bad".encode(), b"x" * 40]
+    got = model.scores(texts, model.prefilter())
+    assert np.allclose(got, [brute_score(model, t) for t in texts])
+
+
+def test_pu_fit_by_plain_descent():
+    rng = np.random.default_rng(5)
+    x = np.concatenate((rng.normal(0.7, 1, (200, 2)), rng.normal(0.7, 1, (150, 2)), rng.normal(-0.7, 1, (350, 2)))).astype(np.float32)
+    positive = np.arange(700) < 200
+    w, b = toxicity.nn_pu_fit(x, positive, 0.3, 3000)
+    v, a = brute_pu(x, positive, 0.3)
+    assert np.allclose(w, v, atol=0.05) and abs(a - b) < 0.05
+
+
+def test_excess_keeps_to_the_prior():
+    f = np.linspace(-1, 1, 101)
+    assert ((f - toxicity.excess(f, 0.1)) >= 0).sum() == 10 and toxicity.excess(f - 1, 0.1) == 0
+
+
 def test_pu_risk_is_not_driven_below_zero():
     rng = np.random.default_rng(0)
     x = np.concatenate((rng.normal(1, 1, (300, 5)), rng.normal(1, 1, (300, 5)), rng.normal(-1, 1, (700, 5)))).astype(np.float32)
@@ -268,7 +361,6 @@ def test_token_tables(spark, sf, tmp_path):
 
     path = queries.tokenizer_file("byte_bpe_50k.json")
     tok = Tokenizer.from_file(path)
-    tok.encode_special_tokens = True
     d = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").unionAll(spark.createDataFrame([(10**9, None), (10**9 + 1, "a  b \n c\t  "), (-5, "don't  stop"), (10**9, "twice")], "doc_id long, text string"))
     rows = token_store.token_tables(spark, d, path, str(tmp_path)).orderBy("start").collect()
     start = 0
@@ -291,7 +383,7 @@ def test_special_tokens_in_a_text():
     assert got == [tok.encode(t, add_special_tokens=False).ids for t in texts] and 50256 in got[0]
 
 
-def test_table_files():
+def test_table_files(tmp_path):
     rng, keep = np.random.default_rng(3), token_store.BLOCK_BYTES
     token_store.BLOCK_BYTES = 256
     try:
@@ -304,6 +396,12 @@ def test_table_files():
         assert len(r.index) > 10 and r.documents == 300
         for i in range(-510, 510):
             assert [x.tolist() for x in r.get(i)] == data.get(i, [])
+            assert [x.tolist() for x in r.get(i)] == data.get(i, [])
+        token_store._put(str(tmp_path), "one.sst", w.close())
+        stored = token_store.Reader(token_store.Stored(str(tmp_path), "one.sst"))
+        opened = stored.source.taken
+        assert [x.tolist() for x in stored.get(min(data))] == data[min(data)] and stored.source.taken - opened < 2048
+        assert stored.get(10_000) == [] and opened < stored.source.size // 4
         assert sum(r.may_have(i) for i in range(10_000, 12_000)) < 100
     finally:
         token_store.BLOCK_BYTES = keep
@@ -324,6 +422,18 @@ def test_lcs():
         assert decontamination.lcs(a, b) == brute(a.tolist(), b.tolist())
 
 
+def test_singular_vectors_of_a_sketch():
+    rng = np.random.default_rng(12)
+    a = rng.normal(size=(300, 40)) * 0.6 ** np.arange(40) @ np.linalg.qr(rng.normal(size=(40, 40)))[0]
+    omega = rng.normal(size=(40, 24))
+    size, vectors = decontamination.singular(a.T @ (a @ omega), omega, 8)
+    _, s, v = np.linalg.svd(a)
+    assert np.allclose(size, s[:8], rtol=1e-3) and np.allclose(np.abs((vectors * v[:8].T).sum(0)), 1, atol=1e-3)
+    assert np.allclose(vectors.T @ vectors, np.eye(8), atol=1e-8)
+    none, empty = decontamination.singular(np.zeros((40, 24)), omega, 8)
+    assert len(none) == 0 and empty.shape == (40, 0)
+
+
 def test_decontamination(spark):
     rng = np.random.default_rng(9)
     word = lambda: "".join(rng.choice(list("abcdefghijklmnop"), 7))
@@ -393,6 +503,29 @@ def test_top_k(spark):
     assert top_k.top_k(spark, v.limit(0)).count() == 0
 
 
+def test_repeated_query_ids_have_ranks_of_their_own(spark):
+    rows = [(50, [1.0, 0.0]), (50, [0.0, 1.0]), (1, [2.0, 1.0]), (2, [1.0, 2.0]), (2, [1.0, 2.0]), (100, [3.0, 3.0])]
+    v = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = sorted(tuple(r) for r in top_k.top_k(spark, v, k=3).filter("query_id = 50").select("rank", "vec_id", "score").collect())
+    assert got == [(1, 100, 768 * 256), (1, 100, 768 * 256), (2, 1, 512 * 256), (2, 2, 512 * 256), (3, 2, 256 * 256), (3, 2, 512 * 256)]
+
+
+def test_pivots_of_the_data_eliminate():
+    rng = np.random.default_rng(4)
+    centres = rng.normal(0, 200, (40, 16))
+    c = np.floor(np.repeat(centres, 200, 0) + rng.normal(0, 4, (8000, 16)))
+    p, seen = top_k.far_apart(c[::50]), []
+    q, best = c[::1000], [[] for _ in c[::1000]]
+    for lo in range(0, 8000, 2000):
+        part = c[lo : lo + 2000]
+        top_k.search_block(q, np.arange(0, 8000, 1000), part, np.arange(lo, lo + 2000), 5, best, seen, (top_k.distances(q, p), top_k.distances(part, p)))
+    assert sum(seen) < 0.5 * 8000 * len(q)
+    for i, found in enumerate(best):
+        score = c @ q[i]
+        score[i * 1000] = -np.inf
+        assert [v for _, v in found] == np.lexsort((np.arange(8000), -score))[:5].tolist()
+
+
 def test_pivots_eliminate():
     rng = np.random.default_rng(1)
     c = np.concatenate((rng.normal(0, 5, (3000, 4)), rng.normal(0, 5, (3000, 4)) + 300)).round()

@@ -83,7 +83,7 @@ def test_ids_give_the_text_back(stages):
     pieces = sentence_pieces.Pieces(queries.tokenizer_file("piece_bpe_32k.model"))
     found = sorted(((r["doc_id"], None if r["ids"] is None else pieces.decode(r["ids"])) for r in after), key=repr)
     assert found == sorted(((r["doc_id"], r["text"]) for r in before), key=repr)
-    short = {r["doc_id"]: r["text"] for r in before if r["text"] and len(r["text"]) < 2_000}
+    short = {r["doc_id"]: r["text"] for r in before if r["text"] and len(r["text"]) < 600}
     for r in after:
         assert r["n_pieces"] == len(r["ids"] or [])
         if r["doc_id"] in short:

@@ -17,7 +17,6 @@ but for one of the name of the column that is added (``ids``, ``decoded``), whic
 from __future__ import annotations
 
 import re
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa

@@ -332,13 +332,14 @@ def write_tables(docs: DataFrame, vocabulary_path: str, folder: str) -> DataFram
 
 
 def read_tables(files: DataFrame, folder: str, digest: bool = False) -> DataFrame:
-    """name, doc_id, place (in the file), before (ids before it in the file), n_tokens, ids (as little-endian unsigned 32-bit, or
-    their crc32) of every document. ``files`` has the names."""
+    """name, doc_id, place (in the file), before (ids before it), n_tokens, ids (as little-endian unsigned 32-bit, or their crc32) of
+    every document. ``files`` has the names, and in file_start, if it has that, the ids before each file, which are counted too."""
+    files = files.select("name", F.col("file_start").cast("long") if "file_start" in files.columns else F.lit(0).cast("long").alias("file_start"))
 
     def run(batches):
         for batch in batches:
-            for name in batch.column("name").to_pylist():
-                before, rows, size = 0, [], 0
+            for name, before in zip(batch.column("name").to_pylist(), batch.column("file_start").to_pylist(), strict=True):
+                rows, size = [], 0
                 for place, (key, value) in enumerate(Reader(Stored(folder, name))):
                     rows.append((name, id_of(key), place, before, len(value), zlib.crc32(value) if digest else value.tobytes()))
                     before += len(value)
@@ -351,7 +352,7 @@ def read_tables(files: DataFrame, folder: str, digest: bool = False) -> DataFram
 
     schema = pa.schema([("name", pa.string()), ("doc_id", pa.int64()), ("place", pa.int64()), ("before", pa.int64()), ("n_tokens", pa.int64()), ("ids", pa.int64() if digest else pa.binary())])
     n = int(files.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return files.select("name").repartition(n, "name").mapInArrow(run, f"name string, doc_id long, place long, before long, n_tokens long, ids {'long' if digest else 'binary'}")
+    return files.repartition(n, "name").mapInArrow(run, f"name string, doc_id long, place long, before long, n_tokens long, ids {'long' if digest else 'binary'}")
 
 
 def names(spark: SparkSession, folder: str) -> DataFrame:
@@ -384,5 +385,4 @@ def token_tables(spark: SparkSession, docs: DataFrame, vocabulary_path: str, fol
     parts = parts.select("part", (F.sum("all").over(Window.orderBy("part")) - F.col("all")).alias("part_start"))
     inner = F.sum("ids").over(Window.partitionBy("part").orderBy("number")) - F.col("ids")
     begun = files.withColumn("inner", inner).join(parts, "part").select("name", (F.col("part_start") + F.col("inner")).alias("file_start"))
-    rows = read_tables(files, folder, digest=True).withColumnRenamed("ids", "ids_crc32")
-    return rows.join(begun, "name").select("doc_id", (F.col("file_start") + F.col("before")).alias("start"), "n_tokens", "ids_crc32")
+    return read_tables(begun, folder, digest=True).select("doc_id", F.col("before").alias("start"), "n_tokens", F.col("ids").alias("ids_crc32"))

@@ -40,8 +40,7 @@ def _step(k: int, order_by: tuple[str, ...], init: int | None, split: str):
         else:
             before = {p: n for p, n, _, _ in cell.rows()}
         if cell is not None:
-            for v in rows:
-                cell.absorb(v)
+            cell.absorb_all(np.array(rows).reshape(len(rows), cell.d))
         blob["version"] += 1
         blob["cell"], blob["d"] = (None, 0) if cell is None else (list(cell.rows()), cell.d)
         state.update((pickle.dumps(blob),))

@@ -145,3 +145,26 @@ def test_uniforms():
     assert u == int(hashlib.md5(b"a:b:1").hexdigest()[:12], 16) / 2**48
     assert block_uniforms("s", "g", 2, 3, "md5")[1, 2] == uniform_py("s", "g", 2, 3)
     assert (block_uniforms("s", "g", 2, 3, "philox") == block_uniforms("s", "g", 2, 3, "philox")).all()
+
+
+@pytest.mark.parametrize("d", [1, 3, 6])
+def test_boxes_change_no_result(monkeypatch, d):
+    """Searching boxes finds what searching all rows finds, copies and ties included."""
+    x = rng.normal(size=(2500, d))
+    x[:800], x[1000:1240] = np.round(x[:800], 1), np.repeat(x[:4], 60, 0)
+    order = rng.permutation(len(x))
+
+    def found():
+        cell, near = K.Cell(d, 2), K.nearest_rows(x, x[:200] + 0.05, 3)
+        cell.absorb(x[0])
+        cell.absorb_all(x[1:])
+        return K.form_groups(x, 2, order), list(cell.rows()), near, cell
+
+    groups, rows, near, cell = found()
+    assert cell.m > K.SCANNED and (d == 1 or len(cell.boxes) > 1)
+    monkeypatch.setattr(K, "SCANNED", 1 << 60)
+    monkeypatch.setattr(K.Cell, "absorb_all", lambda self, v: [self.absorb(r) for r in v])
+    all_groups, all_rows, all_near, _ = found()
+    assert (groups == all_groups).all() and (near[0] == all_near[0]).all() and np.allclose(near[1], all_near[1])
+    assert [r[:2] for r in rows] == [r[:2] for r in all_rows]
+    assert all(np.array_equal(a[2], b[2]) and np.array_equal(a[3], b[3]) for a, b in zip(rows, all_rows, strict=True))

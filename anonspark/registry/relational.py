@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from anonspark.functions.features import fit_scaler
 from anonspark.functions.hashing import is_test, order_key, uniform
 from anonspark.functions.packed import dot, squared_distance
-from anonspark.operators import dynamic, noise, spectral, static
+from anonspark.operators import dynamic, nearest, noise, spectral, static
 from anonspark.registry.base import query, rounded, uniform_sql
 from anonspark.registry.methods import _C2, _NATION, customer2, nation_groups
 from anonspark.sources import tables
@@ -90,9 +90,8 @@ def nearest_centroid(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("""WITH s AS (SELECT s_suppkey AS id, s_acctbal / 1000 AS x, s_nationkey AS y FROM supplier), p AS (SELECT a.id AS test_id, b.id, row_number() OVER (PARTITION BY a.id ORDER BY (a.x - b.x) ** 2 + (a.y - b.y) ** 2, b.id) AS rank FROM s a, s b WHERE a.id <> b.id)
 SELECT test_id, id, rank::INTEGER AS rank FROM p WHERE rank <= 4""")
 def knn_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = tables.supplier(spark, sf_dir).select("id", "vec")
-    t = F.broadcast(s.select(F.col("id").alias("test_id"), F.col("vec").alias("v")))
-    near = s.join(t, F.col("id") != F.col("test_id")).withColumn("dist", squared_distance(F.col("vec"), F.col("v")))
+    s = tables.supplier(spark, sf_dir)
+    near = nearest.neighbours(s, s, 5).filter("id <> test_id")  # itself among them, or five others
     return near.withColumn("rank", F.row_number().over(Window.partitionBy("test_id").orderBy("dist", "id"))).filter("rank <= 4").select("test_id", "id", "rank")
 
 

@@ -50,6 +50,28 @@ def test_rounds(cloud):
     assert sum(sizes) == 120 and min(sizes) >= 7 and max(sizes) <= 13 and len(sizes) == 17
 
 
+@pytest.mark.parametrize("digits", [6, 0])
+def test_rounds_are_few_and_runs_of_the_procedure(cloud, digits):
+    """Without digits most rows are copies. Each group is a live record and the nearest live ones of the whole table."""
+    plane = cloud.select("id", F.transform(F.slice("vec", 1, 2), lambda v: F.round(v, digits)).alias("vec"))
+    members = {}
+    for r in static.rounds(plane, 5, 2, seeds=4).collect():
+        members.setdefault(r.group_id, []).append(np.array(r.vec))
+    assert len(members) == 120 and {len(m) for m in members.values()} == {5}
+    assert len({name.split(":")[0] for name in members}) <= 12
+
+    def place(name):
+        r, rest = name.split(":")
+        cell, *numbers = rest.split("/")
+        return int(r), cell, *map(int, numbers)
+
+    names = sorted(members, key=place)
+    for at, name in enumerate(names):
+        live = np.concatenate([members[n] for n in names[at:]])
+        distance = [((live - seed) ** 2).sum(1) for seed in members[name]]  # the group's own rows come first
+        assert any(d[:5].max() <= np.sort(d)[4] for d in distance)
+
+
 def test_small_classes(cloud):
     rows = cloud.withColumn("label", F.when(F.col("id") < 3, "few").otherwise(F.col("label")))
     with pytest.raises(static.TooFewRecords):
